@@ -131,7 +131,7 @@ def train(labelled: DataFrame, id_col: str = "doc_id", lang_col: str = "lang", t
     sums = parts.select("lang", F.posexplode("v").alias("k", "v")).groupBy("lang", "k").agg(F.sum("v").alias("v"))
     rows = sums.groupBy("lang").agg(F.array_sort(F.collect_list(F.struct("k", "v"))).alias("v")).orderBy("lang").collect()
     langs = [r["lang"] for r in rows]
-    vec = np.array([[x["v"] for x in r["v"]] for r in rows]).reshape(len(langs), -1)
+    vec = np.array([[x["v"] for x in r["v"]] for r in rows]).reshape(len(langs), DIM)
     return langs, vec / np.maximum(np.linalg.norm(vec, axis=1, keepdims=True), 1e-12) if len(langs) else np.zeros((0, DIM))
 
 

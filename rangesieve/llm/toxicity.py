@@ -48,23 +48,26 @@ def features(w: C.Words) -> tuple[np.ndarray, np.ndarray]:
     return both >> BITS, both & ((1 << BITS) - 1)
 
 
-def informative(feats: np.ndarray, counts: np.ndarray, grade: np.ndarray, least: float = 80.0) -> np.ndarray:
-    """Features whose presence depends on being above grade 0: chi-square of at least `least`."""
+def informative(feats: np.ndarray, counts: np.ndarray, grade: np.ndarray, least: float = 30.0, ratio: float = 6.0) -> np.ndarray:
+    """Features that mark grades above 0: chi-square of at least `least` and `ratio` times the clean rate."""
     at = np.repeat(np.arange(len(grade)), counts)
     bad = grade > 0
     n, n_bad = len(grade), max(1, int(bad.sum()))
+    n_good = max(1, n - n_bad)
     with_f = np.bincount(feats, minlength=1 << BITS).astype(float)
     with_bad = np.bincount(feats[bad[at]], minlength=1 << BITS).astype(float)
     gap = with_bad * n - with_f * n_bad
-    chi = n * gap**2 / np.maximum(with_f * n_bad * (n - with_f) * max(1, n - n_bad), 1e-9)
-    return (chi >= least) & (with_f >= 3)
+    chi = n * gap**2 / np.maximum(with_f * n_bad * (n - with_f) * n_good, 1e-9)
+    return (chi >= least) & (with_bad / n_bad >= ratio * (with_f - with_bad + 1) / n_good) & (with_f >= 3)
 
 
-def fit_ordinal(rows: np.ndarray, feats: np.ndarray, grade: np.ndarray, n_grades: int, epochs: int = 200, l1: float = 1e-4, rate: float = 0.2) -> OrdinalModel:
+def fit_ordinal(rows: np.ndarray, feats: np.ndarray, grade: np.ndarray, n_grades: int, epochs: int = 200, l1: float = 1e-3, rate: float = 0.2) -> OrdinalModel:
     """Proximal full-batch AdaGrad on the balanced ordinal likelihood over informative features."""
     weights, cuts = np.zeros(1 << BITS), np.linspace(1.0, 2.0, n_grades - 1)
     share = np.bincount(grade, minlength=n_grades)
-    each = 1.0 / np.maximum(share, 1)[grade] / np.count_nonzero(share)
+    # grade 0 has half of the mass, the others share the rest
+    mass = np.where(np.arange(n_grades) == 0, 0.5, 0.5 / max(1, np.count_nonzero(share[1:])))
+    each = (mass / np.maximum(share, 1))[grade]
     usable = informative(feats, np.bincount(rows, minlength=len(grade)), grade)[feats]
     rows, feats = rows[usable], feats[usable]
     names, feats = np.unique(feats, return_inverse=True)
@@ -132,8 +135,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", train_rows
     return fit_ordinal(at, feats, grade, 3)
 
 
-def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id") -> DataFrame:
-    """id, expected_severity, grade (most likely), toxic (clean is less likely than not)."""
+def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", clean_from: float = 0.65) -> DataFrame:
+    """id, expected_severity, grade (most likely), toxic (the chance of grade 0 is below clean_from)."""
     kind = docs.schema[id_col].dataType.simpleString()
     classes = C.byte_classes("alnum")
     shared = docs.sparkSession.sparkContext.broadcast(model)
@@ -149,7 +152,7 @@ def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id") -> DataF
                 p = m.probabilities(total)
                 p[w.counts == 0] = np.eye(p.shape[1])[0]
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), pa.array(p @ np.arange(p.shape[1])), pa.array(p.argmax(1).astype(np.int32)), pa.array(p[:, 0] < 0.5)],
+                    [batch.column(0).slice(a, b - a), pa.array(p @ np.arange(p.shape[1])), pa.array(p.argmax(1).astype(np.int32)), pa.array(p[:, 0] < clean_from)],
                     names=[id_col, "expected_severity", "grade", "toxic"],
                 )
 
