@@ -48,7 +48,7 @@ def features(w: C.Words) -> tuple[np.ndarray, np.ndarray]:
     return both >> BITS, both & ((1 << BITS) - 1)
 
 
-def informative(feats: np.ndarray, counts: np.ndarray, grade: np.ndarray, least: float = 30.0, ratio: float = 6.0) -> np.ndarray:
+def informative(feats: np.ndarray, counts: np.ndarray, grade: np.ndarray, least: float = 30.0, ratio: float = 20.0) -> np.ndarray:
     """Features that mark grades above 0: chi-square of at least `least` and `ratio` times the clean rate."""
     at = np.repeat(np.arange(len(grade)), counts)
     bad = grade > 0
