@@ -104,7 +104,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", train_rows
         most = half if value == 1 else train_rows - half
         keep = keep | ((F.col("toxic") == value) & (F.pmod(F.xxhash64("lid"), F.lit(1_000_000)) < int(min(1.0, most / max(n, 1)) * 1_000_000)))
     picked = labels.where(keep).dropDuplicates(["lid"])
-    rows = C.narrow(docs, id_col, "text").toDF("id", "text").join(picked, F.col("id") == F.col("lid")).select("text", "toxic")
+    rows = C.narrow(docs, id_col, "text").toDF("id", "text").join(
+        F.broadcast(picked), F.col("id") == F.col("lid")  # at most about train_rows ids
+    ).select("text", "toxic")
     classes = C.byte_classes("alnum")
 
     def run(batches):
