@@ -4,14 +4,16 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import core, relational
+
 
 def queries() -> dict:
-    return {}
+    return {**core.QUERIES, **relational.QUERIES}
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {**core.SQL, **relational.SQL}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    return core.flagship(spark, sf_dir)
