@@ -88,9 +88,8 @@ def shingles(text: Column, width: int = 3) -> Column:
 
 def minhash_bands(tokens: Column, hashes: int, seed: int = 5) -> Column:
     """Least digest of each of several seeded hashes over an array of tokens."""
-    return F.array(
-        *[F.array_min(F.transform(tokens, lambda t, i=i: md5_int(F.concat(F.lit(f"{seed}:{i}:"), t)))) for i in range(hashes)]
-    )
+    least = lambda i: F.array_min(F.transform(tokens, lambda t: md5_int(F.concat(F.lit(f"{seed}:{i}:"), t))))
+    return F.array(*[least(i) for i in range(hashes)])
 
 
 SKETCH_BITS = 60

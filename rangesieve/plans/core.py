@@ -808,7 +808,7 @@ def q_capacity_table(spark, d):
     return spark.createDataFrame([(10**k, T.size_filter(10**k, 0.01)[0]) for k in range(3, 8)], "records long, bits long")
 
 
-@query("SELECT z / 20.0 AS z, CASE WHEN z / 20.0 <= 0.1 THEN 0.28 ELSE 0.0 END AS p_low, CASE WHEN z / 20.0 >= 0.25 THEN 0.03 ELSE 1.0 END AS p_high FROM range(0, 21) r(z)")
+@query("SELECT CAST(z / 20.0 AS DOUBLE) AS z, CAST(CASE WHEN z / 20.0 <= 0.1 THEN 0.28 ELSE 0.0 END AS DOUBLE) AS p_low, CAST(CASE WHEN z / 20.0 >= 0.25 THEN 0.03 ELSE 1.0 END AS DOUBLE) AS p_high FROM range(0, 21) r(z)")
 def q_step_family(spark, d):
     z = F.col("id") / 20.0
     low, high = T.step_family(z, 0.1, 0.25, 0.28, 0.03)

@@ -207,7 +207,7 @@ def q_moving_rate(spark, d):
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts) RANGE 3600 PRECEDING) - 1 AS earlier FROM (SELECT event_id, user_id, date_trunc('second', ts) AS ts FROM events)")
 def q_range_frame(spark, d):
     w = Window.partitionBy("user_id").orderBy("s").rangeBetween(-3600, 0)
-    return load(spark, d, "events").select("event_id", "user_id", F.unix_seconds("ts").alias("s")).select("event_id", (F.count("*").over(w) - 1).alias("earlier"))
+    return load(spark, d, "events").select("event_id", "user_id", F.unix_seconds(F.col("ts").cast("timestamp")).alias("s")).select("event_id", (F.count("*").over(w) - 1).alias("earlier"))
 
 
 @query("SELECT p_partkey, p_size FROM part ORDER BY p_size DESC NULLS LAST, p_partkey LIMIT 20")
