@@ -27,7 +27,7 @@ from fractions import Fraction
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common as C
@@ -106,22 +106,55 @@ def _signatures(docs: DataFrame, id_col: str, k: int, t: Fraction, weight) -> Da
                 order = np.lexsort((h, rare[(h & mask).astype(np.int64)], row))
                 keep = np.where(n > 0, _kept(n, t), 0)
                 prefix = h[order][C.ragged_index(first, keep)].view(np.int64)
+                ends, flat = np.cumsum(keep) * 8, prefix.tobytes()
+                group = [_key(hashlib.blake2b(flat[e - 8 * m : e], digest_size=8).digest()) for e, m in zip(ends, keep)]
                 yield pa.RecordBatch.from_arrays(
                     [ids.slice(a, b - a).cast(pa.int64()), pa.array(n), pa.array(digest, pa.binary()),
-                     pa.array([_key(d) for d in digest], pa.int64()), C.ragged(prefix, keep, pa.int64())],
-                    names=["id", "n", "digest", "dkey", "prefix"],
+                     pa.array([_key(d) for d in digest], pa.int64()), pa.array(group, pa.int64()), C.ragged(prefix, keep, pa.int64())],
+                    names=["id", "n", "digest", "dkey", "gkey", "prefix"],
                 )
 
-    return C.narrow(docs, id_col, "text").mapInArrow(run, "id long, n long, digest binary, dkey long, prefix array<long>")
+    return C.narrow(docs, id_col, "text").mapInArrow(run, "id long, n long, digest binary, dkey long, gkey long, prefix array<long>")
 
 
 def _key(digest: bytes) -> int:
     return int.from_bytes(digest[:8], "little", signed=True)
 
 
-def _sets(docs: DataFrame, id_col: str, k: int, by_digest: bool) -> DataFrame:
-    """Node id and its set as packed 48-bit hashes in ascending order."""
+BLOOM_BITS = 1 << 23
+
+
+def _spots(key: np.ndarray) -> list[np.ndarray]:
+    h = C.mix64(key.view(np.uint64))
+    return [(h >> np.uint64(20 * k) & np.uint64(BLOOM_BITS - 1)).astype(np.int64) for k in range(3)]
+
+
+def _wanted_filter(ids: DataFrame) -> np.ndarray:
+    """A Bloom filter of fixed size over node ids (column id): at any scale one megabyte travels."""
+
+    def run(batches):
+        bits = np.zeros(BLOOM_BITS, bool)
+        for batch in batches:
+            for at in _spots(batch.column(0).to_numpy().astype(np.int64)):
+                bits[at] = True
+        packed = np.packbits(bits).reshape(32, -1)
+        some = [k for k in range(32) if packed[k].any()]
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([packed[k].tobytes() for k in some], pa.binary())], names=["part", "bits"])
+
+    def join(pdf: pd.DataFrame) -> pd.DataFrame:
+        out = np.bitwise_or.reduce([np.frombuffer(b, np.uint8) for b in pdf["bits"]])
+        return pd.DataFrame({"part": pdf["part"].iloc[:1], "bits": [out.tobytes()]})
+
+    out = np.zeros((32, BLOOM_BITS // 256), np.uint8)
+    for r in ids.select("id").mapInArrow(run, "part int, bits binary").groupBy("part").applyInPandas(join, "part int, bits binary").collect():
+        out[r["part"]] = np.frombuffer(r["bits"], np.uint8)
+    return out.reshape(-1)
+
+
+def _sets(docs: DataFrame, id_col: str, k: int, by_digest: bool, ids: DataFrame) -> DataFrame:
+    """Node id and its set as packed 48-bit hashes in ascending order, of at least the nodes in ids."""
     classes = C.byte_classes("blank")
+    wanted = docs.sparkSession.sparkContext.broadcast(_wanted_filter(ids))
 
     def run(batches):
         for batch in batches:
@@ -138,7 +171,9 @@ def _sets(docs: DataFrame, id_col: str, k: int, by_digest: bool) -> DataFrame:
                 if by_digest:
                     whole, e8 = h.tobytes(), np.cumsum(n) * 8
                     key = pa.array([_key(hashlib.blake2b(whole[e - 8 * m : e], digest_size=16).digest()) for e, m in zip(e8, n)], pa.int64())
-                yield pa.RecordBatch.from_arrays([key, pa.array(packed, pa.binary())], names=["id", "packed"])
+                known = key.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+                keep = np.logical_and.reduce([wanted.value[at >> 3] >> (7 - (at & 7)) & 1 for at in _spots(known)]).astype(bool)
+                yield pa.RecordBatch.from_arrays([key.filter(pa.array(keep)), pa.array(packed, pa.binary()).filter(pa.array(keep))], names=["id", "packed"])
 
     return C.narrow(docs, id_col, "text").mapInArrow(run, "id long, packed binary")
 
@@ -206,45 +241,47 @@ def ngram_components(
     weight = spark.sparkContext.broadcast(_sketch(docs, words, sketch_buckets))
     rows = scratch.save(_signatures(docs, id_col, words, t, weight), "signatures")
 
-    # one node for each distinct set; a group for each (size, prefix)
+    # one node for each distinct set; a group for each (size, prefix).
     # a node is named by its least id; where ids repeat or are null, by its digest instead
     odd = _repeats(rows)
-    nodes = rows.where("n > 0").groupBy("digest").agg(
-        F.first("dkey").alias("x") if odd else F.min("id").alias("x"),
-        F.first("n").alias("n"), F.first("prefix").alias("prefix"),
-    )
-    nodes = nodes.withColumn("gkey", F.xxhash64("n", "prefix"))
+    name = "dkey" if odd else "id"
+    nodes = rows.where("n > 0").groupBy("digest").agg(F.min(name).alias("x"), F.first("n").alias("n"), F.first("gkey").alias("gkey"))
     nodes = scratch.save(nodes, "nodes")
-    heads = nodes.groupBy("gkey", "n").agg(F.min("x").alias("g"), F.min_by("prefix", "x").alias("prefix"))
-    members = scratch.save(
-        nodes.select("x", "gkey", "n").join(heads.select("gkey", F.col("n").alias("hn"), "g"), "gkey")
-        .where("n = hn").select("x", "n", "g"), "members",
-    )
-    tokens = scratch.save(
-        heads.select("g", "n", F.posexplode("prefix").alias("p", "token")), "tokens"
-    )
+    heads = nodes.groupBy("gkey", "n").agg(F.min("x").alias("g"))
+    members = scratch.save(nodes.select("x", "gkey", "n").join(heads, ["gkey", "n"]).select("x", "n", "g"), "members")
+    leaders = rows.where("n > 0").select(F.col(name).alias("g"), "n", "prefix").join(heads.select("g"), "g", "left_semi")
+    leaders = leaders.dropDuplicates(["g"]) if odd else leaders
+    # token lists of one group can propose nothing; both sides read one exchange
+    dealt = leaders.select("g", "n", F.posexplode("prefix").alias("p", "token")).repartition("token")
+    several = dealt.groupBy("token").agg(F.min("g").alias("least"), F.max("g").alias("most")).where("least <> most")
+    tokens = scratch.save(dealt.join(several.select("token"), "token", "left_semi").select("g", "n", "p", "token"), "tokens")
 
     # wave 1: the head of a token list is its least (size band, group); propose what is shared most
     band = F.floor(F.log(F.col("n").cast("double")) / math.log(float(1 / t)) / 2).cast("int")
     banded = tokens.withColumn("band", band)
-    listed = banded.groupBy("token", "band").agg(F.min("g").alias("centre"), F.count("*").alias("many")).where("many > 1")
-    shared = banded.join(listed, ["token", "band"]).where("g <> centre")
+    listed = banded.groupBy("token", "band").agg(F.min(F.struct("g", "n", "p")).alias("centre"), F.count("*").alias("many")).where("many > 1")
+    shared = banded.join(listed, ["token", "band"]).select(
+        "g", F.col("n").alias("an"), F.col("p").alias("ap"), F.col("centre.g").alias("centre"), F.col("centre.n").alias("bn"), F.col("centre.p").alias("bp")
+    )
+    shared = shared.where((F.col("g") != F.col("centre")) & _fits(t, "an", "bn") & _positions(t))
     votes = shared.groupBy("g", "centre").agg(F.count("*").alias("votes"))
     best = votes.groupBy("g").agg(F.max_by("centre", F.struct("votes", -F.col("centre"))).alias("y"))
     wave = members.where("x <> g").select("x", F.col("g").alias("y")).union(
         best.select(F.col("g").alias("x"), "y")
     )
     wave = scratch.save(wave, "proposed")
-    # sets of nodes in token lists that others share, and of members of groups
-    lone = tokens.groupBy("token").agg(F.count("*").alias("many")).where("many > 1")
-    met = tokens.join(lone, "token", "left_semi").select(F.col("g")).union(
-        members.where("x <> g").select("g")
-    ).distinct()
-    wanted = members.join(met, "g", "left_semi").select(F.col("x").alias("id"))
-    sets = _sets(docs, id_col, words, odd).join(wanted, "id", "left_semi")
-    sets = sets.groupBy("id").agg(F.min("packed").alias("packed")) if odd else sets
-    sets = scratch.save(sets, "sets")
-    tried = scratch.save(_verify(wave, sets, t), "verified")
+
+    def check(pairs: DataFrame) -> DataFrame:
+        """Verifies pairs with the sets of the nodes that they name."""
+        ids = pairs.select(F.col("x").alias("id")).union(pairs.select("y"))
+        sets = _sets(docs, id_col, words, odd, ids)
+        sets = sets.groupBy("id").agg(F.min("packed").alias("packed")) if odd else sets
+        sets = scratch.save(sets, "sets")
+        done = scratch.save(_verify(pairs, sets, t), "verified")
+        scratch.drop(sets)
+        return done
+
+    tried = check(wave)
     links = tried.where("linked").select(F.col("x").alias("u"), F.col("y").alias("v"))
     labels = components(links, scratch)
     placed = scratch.save(
@@ -284,8 +321,9 @@ def ngram_components(
     far = (F.col("ahub") == F.col("bhub")) & (F.abs(F.col("ahd") - F.col("bhd")) > slack)
     more = pairs.distinct().join(a, "ag").join(b, "bg").where((F.col("ac") != F.col("bc")) & ~far)
     more = scratch.save(more.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct(), "more")
-    second = _verify(more, sets, t).where("linked").select(F.col("x").alias("u"), F.col("y").alias("v"))
-    labels = components(links.union(second), scratch)
+    if more.limit(1).count():
+        second = check(more).where("linked").select(F.col("x").alias("u"), F.col("y").alias("v"))
+        labels = components(links.union(second), scratch)
 
     named = rows.join(nodes.select("digest", "x"), "digest", "left")
     named = named.join(labels.withColumnRenamed("node", "x"), "x", "left")
