@@ -243,7 +243,7 @@ def train(spark: SparkSession, precision: float = 0.97) -> dict:
             for s, n, p in same:
                 neg, pos = neg + n, pos + p
             if pos >= precision * (pos + neg):
-                cuts[kind] = s
+                cuts[kind] = s - 1e-6  # sums in SQL may differ in the last digits
     return {"trees": trees, "cuts": cuts}
 
 

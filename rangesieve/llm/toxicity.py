@@ -137,7 +137,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", train_rows
     return fit_ordinal(at, feats, grade, 3)
 
 
-def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", clean_from: float = 0.65) -> DataFrame:
+def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", clean_from: float = 0.7) -> DataFrame:
     """id, expected_severity, grade (most likely), toxic (the chance of grade 0 is below clean_from)."""
     kind = docs.schema[id_col].dataType.simpleString()
     classes = C.byte_classes("alnum")
