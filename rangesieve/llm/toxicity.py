@@ -138,7 +138,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", train_rows
 
 
 def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", clean_from: float = 0.7) -> DataFrame:
-    """id, expected_severity, grade (most likely), toxic (the chance of grade 0 is below clean_from)."""
+    """id, expected_severity, grade (most likely), toxic: the chance of grade 0 is below
+    clean_from and the features weigh towards toxicity, so a text without evidence is never rejected."""
     kind = docs.schema[id_col].dataType.simpleString()
     classes = C.byte_classes("alnum")
     shared = docs.sparkSession.sparkContext.broadcast(model)
@@ -154,7 +155,7 @@ def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", clean_fr
                 p = m.probabilities(total)
                 p[w.counts == 0] = np.eye(p.shape[1])[0]
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), pa.array(p @ np.arange(p.shape[1])), pa.array(p.argmax(1).astype(np.int32)), pa.array(p[:, 0] < clean_from)],
+                    [batch.column(0).slice(a, b - a), pa.array(p @ np.arange(p.shape[1])), pa.array(p.argmax(1).astype(np.int32)), pa.array((p[:, 0] < clean_from) & (total > 0))],
                     names=[id_col, "expected_severity", "grade", "toxic"],
                 )
 
