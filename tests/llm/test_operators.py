@@ -349,19 +349,27 @@ def test_media_finds_edited_copies(spark):
     assert got[900] == 900 and got[902] == 901 and got[903] == 903
 
 
-def test_pipeline_keeps_clean_rows(spark):
+def test_pipeline_keeps_clean_rows(spark, monkeypatch):
     import corpus_pipeline
 
-    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    docs, read = spark.read.parquet(f"{SF}/documents.parquet"), []
     assert [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "ngram_jaccard_join", "benchmark_decontamination", "pii", "sentencepiece"]
-    kept = docs
-    for _, stage in corpus_pipeline.STAGES[:-1]:
-        kept = stage(spark, kept, SF)
-        assert kept.columns == docs.columns
+
+    def watched(stage):
+        def call(spark, rows, sf_dir):
+            read.append(rows)  # what run() wrote and read again
+            return stage(spark, rows, sf_dir)
+
+        return call
+
+    monkeypatch.setattr(corpus_pipeline, "STAGES", [(n, watched(f)) for n, f in corpus_pipeline.STAGES])
+    left = {x["doc_id"] for x in corpus_pipeline.run(spark, SF).collect()}
+    assert len(read) == 5 and all(x.columns == docs.columns for x in read)
+    kept = read[-1]
     texts = {x["doc_id"]: x["text"] for x in docs.collect()}
     comps = brute_components([texts[i] for i in sorted(texts)], 5, 4, 5)
-    left = {x["doc_id"] for x in corpus_pipeline.run(spark, SF).collect()}
     assert left and len({comps[i][1] for i in left}) == len(left)
+    assert len(left) >= 0.8 * len({c[1] for c in comps.values()})
     model = pii.train(spark)
     again = pii.find_pii(kept, model).where(F.size(pii.base_spans(F.col("pii"))) > 0)
     assert again.count() == 0
