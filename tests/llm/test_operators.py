@@ -165,6 +165,34 @@ def test_sentence_spans(spark):
     assert two == {0: 0, 1: 1}
 
 
+def test_sentence_spans_short_lines_and_clipped(spark):
+    """Passages of over 50 words go even where sentence runs do not show them."""
+    r = random.Random(8)
+    fresh = iter(range(10**6))
+    own = lambda n: " ".join(f"o{next(fresh)}" for _ in range(n))
+    lines = "\n".join(f"l{3 * k} l{3 * k + 1} l{3 * k + 2}" for k in range(20))
+    clipped = " ".join(f"c{k}" + ("." if k in (9, 29, 49) else "") for k in range(60))
+    middle = " ".join(f"m{k}" for k in range(51))
+    short = " ".join(f"s{k}" for k in range(50))
+    texts = []
+    for p in (lines, clipped, middle, short):
+        texts += [f"{own(9)}\n{p}\n{own(9)}" if p is lines else f"{own(9)} {p} {own(9)}." for _ in range(2)]
+    texts += [texts[2].replace("c1 ", "C1\t", 1), " ".join(r.choice("ab") for _ in range(30))]
+    got = {x["doc_id"]: x for x in sentence_spans.remove_repeats(docs_of(spark, texts)).collect()}
+    assert [got[k]["text"] == texts[k] for k in (0, 2, 4, 6, 7)] == [True] * 5
+    for k, n in ((1, 60), (3, 60), (5, 51)):
+        left = got[k]["text"].split()
+        assert got[k]["removed_words"] == n and got[k]["n_removed"] > 0
+        assert len(left) == 18 and all(w.startswith("o") for w in left)
+    assert got[8]["text"].strip() == ""
+    seen = set()
+    for k in sorted(got):
+        w = (got[k]["text"] or "").lower().split()
+        now = {tuple(w[a : a + 51]) for a in range(len(w) - 50)}
+        assert not now & seen
+        seen |= now
+
+
 def odd_texts(seed=1, n=300):
     r = random.Random(seed)
     signs = "ab  th▁e\n\t①ﬁé漢字🙂\x00\x01<s>0 x'.ΣİB"
