@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+import hashlib
+import re
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import bloom_slots, slot_rows
+from ..functions.hashing import SKETCH_BITS, bloom_slots, long_bit, sampled_slots, slot_rows, text_sketches
+from ..spec import FilterSpec
 
 BROADCAST_ROWS = 2_000_000
 
@@ -46,6 +52,52 @@ def near_query(state: DataFrame, probes: DataFrame, probe_id: str, need: int) ->
     return hits.withColumn("near", F.col("hits") >= need)
 
 
+def near_windows(items: DataFrame, item_id: str, docs: DataFrame, doc_id: str, spec: FilterSpec) -> DataFrame:
+    """doc id, hits, near: the best window of each document. The windows of n words, at every place of the
+    text, meet the marks of the items of n words (a shorter text is one window; without words: 0 hits); null texts have no row."""
+    sketches = text_sketches(items, item_id).where("sketch is not null")
+    size = F.size(F.filter(F.split(F.lower("text"), "[ \n]+", -1), lambda w: w != ""))
+    slots = sketches.select(item_id, sampled_slots(spec, long_bit("sketch")).alias("slots"))
+    marks = slot_rows(slots.join(items.select(item_id, size.alias("n")).where("n > 0"), item_id), "n").distinct()
+    places = spec.positions()
+    tables: dict = {}
+    for r in marks.collect():  # at most k * 2^slot_bits for each length of an item
+        tables.setdefault(r["n"], np.zeros((len(places), 1 << spec.slot_bits), bool))[r["lane"], r["slot"]] = True
+    shared = docs.sparkSession.sparkContext.broadcast(tables)
+    kind = docs.schema[doc_id].dataType.simpleString()
+
+    def run(batches):
+        known: dict = {}
+        for batch in batches:
+            best, keep = [], []
+            for i, text in enumerate(batch.column(1).to_pylist()):
+                words = [w for w in re.split("[ \n]+", text.lower()) if w] if text else []
+                if text is None:
+                    continue
+                if len(known) > 200_000:
+                    known.clear()
+                for w in words:
+                    if w not in known:
+                        known[w] = int(hashlib.md5(w.encode()).hexdigest()[:15], 16)
+                h = np.array([known[w] for w in words], np.int64)
+                votes = np.zeros((len(h) + 1, SKETCH_BITS), np.int32)
+                np.cumsum(2 * (h[:, None] >> np.arange(SKETCH_BITS) & 1) - 1, 0, out=votes[1:])
+                top = 0
+                for n, table in shared.value.items() if words else ():
+                    m = min(n, len(h))
+                    bits = votes[m:] - votes[:-m] > 0
+                    hits = np.zeros(len(bits), np.int64)
+                    for lane, at in enumerate(places):
+                        hits += table[lane][bits[:, at] @ (1 << np.arange(len(at)))]
+                    top = max(top, int(hits.max()))
+                keep.append(i)
+                best.append(top)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep, pa.int64())), pa.array(best, pa.int32())], names=[doc_id, "hits"])
+
+    found = docs.select(doc_id, "text").mapInArrow(run, f"`{doc_id}` {kind}, hits int")
+    return found.withColumn("near", F.col("hits") >= spec.need)
+
+
 def membership_state(df: DataFrame, set_col: str = "set_id") -> DataFrame:
     """(lane, slot, members): the bit of every set that marks the slot."""
     return slot_rows(df, set_col).groupBy("lane", "slot").agg(F.bit_or(F.expr(f"shiftleft(1L, {set_col})")).alias("members"))

@@ -374,10 +374,8 @@ LEAK = FilterSpec(k=6, slot_bits=10, record_bits=H.SKETCH_BITS)
 
 @query()
 def q_benchmark_leak(spark, d):
-    """Single-set near-membership of document sentences' sketches in the benchmark."""
-    bench = H.text_sketches(load(spark, d, "benchmark"), "item_id").select("item_id", H.sampled_slots(LEAK, H.long_bit("sketch")).alias("slots"))
-    docs = doc_sketches(spark, d).select("doc_id", H.sampled_slots(LEAK, H.long_bit("sketch")).alias("slots"))
-    return FL.near_query(FL.small(FL.near_build(bench)), docs, "doc_id", LEAK.need)
+    """Near-membership of windows of every document, as long as a benchmark item, in the items of that length."""
+    return FL.near_windows(load(spark, d, "benchmark"), "item_id", load(spark, d, "documents"), "doc_id", LEAK)
 
 
 @query()

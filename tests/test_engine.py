@@ -153,3 +153,18 @@ def test_centres_are_delta_apart():
 def test_queries_run(spark):
     for name in ("q_near_dedup_embeddings", "q_local_order_example", "q_bound_grid", "q_best_thread_split"):
         assert core.QUERIES[name](spark, "/root/testdata/sf0.001").count() > 0
+
+
+def test_leak_inside_long_documents(spark, tmp_path):
+    """A passage of the benchmark is found wherever it stands in a longer document."""
+    r = random.Random(6)
+    say = lambda n: " ".join(f"w{r.randrange(5000)}" for _ in range(n))
+    items = [(k, say(20 + k)) for k in range(8)] + [(90, ""), (91, None)]
+    docs = [(k, f"{say(40 * k)} {items[k][1].upper()}\n{say(300)}") for k in range(8)]
+    docs += [(50 + k, say(300)) for k in range(20)] + [(80, items[3][1]), (81, ""), (82, None), (83, "one")]
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {x["doc_id"]: x for x in core.QUERIES["q_benchmark_leak"](spark, str(tmp_path)).collect()}
+    assert set(got) == {x[0] for x in docs} - {82}
+    assert all(got[k]["hits"] == core.LEAK.k and got[k]["near"] for k in [*range(8), 80])
+    assert sum(got[50 + k]["near"] for k in range(20)) <= 4
