@@ -589,6 +589,15 @@ def q_sweep_hashes_b(spark, d):
     return _sweep(spark, d, CONFIG_B, HASHES_B)
 
 
+# The whole ranges of the experiments; too many configurations for a SQL twin.
+FULL_RANGES = {
+    "slots_a": (CONFIG_A, [8], range(12, 20)), "slots_b": (CONFIG_B, [12], range(16, 27, 2)),
+    "hashes_a": (CONFIG_A, range(12, 25, 2), [12]), "hashes_b": (CONFIG_B, range(14, 31, 4), [16]),
+}
+for _name, (_plan, _ks, _bits) in FULL_RANGES.items():
+    QUERIES[f"q_sweep_{_name}_full"] = lambda spark, d, p=_plan, ks=_ks, bits=_bits: _sweep(spark, d, p, [FilterSpec(k=k, slot_bits=b, n_sets=p.n_sets) for k in ks for b in bits])
+
+
 def marking_sweep(spark, d, plan, specs, seeding="exemplars"):
     """Total errors when marking goes on after seeding with exemplars (or from a cold start)."""
     out = []

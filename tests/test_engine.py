@@ -168,3 +168,11 @@ def test_leak_inside_long_documents(spark, tmp_path):
     assert set(got) == {x[0] for x in docs} - {82}
     assert all(got[k]["hits"] == core.LEAK.k and got[k]["near"] for k in [*range(8), 80])
     assert sum(got[50 + k]["near"] for k in range(20)) <= 4
+
+
+def test_full_sweeps_are_registered():
+    """The far ends of the experiments' ranges belong to the frozen sweeps."""
+    want = {"slots_a": ([8], range(12, 20)), "slots_b": ([12], range(16, 27, 2)), "hashes_a": (range(12, 25, 2), [12]), "hashes_b": (range(14, 31, 4), [16])}
+    for name, (ks, bits) in want.items():
+        assert f"q_sweep_{name}_full" in core.QUERIES
+        assert [list(x) for x in core.FULL_RANGES[name][1:]] == [list(ks), list(bits)]
