@@ -837,6 +837,18 @@ def q_lsh_collision_curve(spark, d):
     return p.groupBy("dist").agg(F.round(F.avg("same"), 6).alias("measured"), F.count("*").alias("pairs")).select("dist", "measured", F.round(T.collide(F.col("dist") / 60.0, 6), 6).alias("law"), "pairs")
 
 
+@query()
+def q_lsh_collision_curve_whole(spark, d):
+    """The curve over all pairs of all vectors: equal bit words are counted once, then every two words meet."""
+    rows = emb_slots(spark, d, CURVE).join(emb_bits(spark, d), "vec_id").groupBy("b").agg(F.first("slots").alias("slots"), F.count("*").alias("n"))
+    rows = committed(rows, "curve")
+    p = rows.alias("x").join(rows.alias("y"), F.col("x.b") <= F.col("y.b"))
+    pairs = F.when(F.col("x.b") == F.col("y.b"), F.col("x.n") * (F.col("x.n") - 1) / 2).otherwise(F.col("x.n") * F.col("y.n")).cast("long")
+    same = F.aggregate(F.zip_with("x.slots", "y.slots", lambda a, b: (a == b).cast("int")), F.lit(0), lambda a, c: a + c)
+    p = p.select(ham("x", "y").alias("dist"), same.alias("same"), pairs.alias("n")).groupBy("dist").agg(F.sum(F.col("same") * F.col("n")).alias("same"), F.sum("n").alias("n")).where("n > 0")
+    return p.select("dist", F.round(F.col("same") / (F.col("n") * CURVE.k), 6).alias("measured"), F.round(T.collide(F.col("dist") / 60.0, 6), 6).alias("law"), (F.col("n") * CURVE.k).alias("pairs"))
+
+
 BOUND_SQL = (
     f"WITH {GRID} SELECT k, bits, r, round(exp(-pow(bits * 0.1 - bits * 0.25, 2) * k / 2), 9) AS linear, round(exp(-pow(pow(0.9, bits) - pow(0.75, bits), 2) * k / 2), 9) AS exact_power, "
     "round(exp(-pow(bits - bits * 0.25, 2) * k / 2), 9) AS printed, round(least(1, (r - 1) * exp(-pow(bits * 0.1 - bits * 0.25, 2) * k / 2)), 9) AS fnr, "

@@ -285,6 +285,16 @@ def q_jaccard_arrays(spark, d):
     return p.select(F.col("a.item_id").alias("a"), F.col("b.item_id").alias("b"), F.round(both / (F.size("a.w") + F.size("b.w") - both), 9).alias("j"))
 
 
+@query()
+def q_jaccard_arrays_whole(spark, d):
+    """Array Jaccard of all pairs of benchmark items that share a word (all others: 0)."""
+    w = load(spark, d, "benchmark").select("item_id", F.array_distinct(F.filter(F.split(F.lower("text"), " "), lambda x: x != "")).alias("w"))
+    words = w.select("item_id", F.size("w").alias("n"), F.explode("w").alias("word"))
+    p = words.alias("a").join(words.alias("b"), (F.col("a.word") == F.col("b.word")) & (F.col("a.item_id") < F.col("b.item_id")))
+    p = p.groupBy(F.col("a.item_id").alias("a"), F.col("b.item_id").alias("b"), F.col("a.n").alias("an"), F.col("b.n").alias("bn")).agg(F.count("*").alias("both"))
+    return p.select("a", "b", F.round(F.col("both") / (F.col("an") + F.col("bn") - F.col("both")), 9).alias("j"))
+
+
 @query("SELECT user_id, count(*) FILTER (event_type = 'click') AS clicks FROM events GROUP BY user_id")
 def q_counts_map(spark, d):
     n = load(spark, d, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
