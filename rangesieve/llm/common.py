@@ -207,3 +207,8 @@ def shingle_sets(w: Words, k: int) -> tuple[np.ndarray, np.ndarray]:
 def narrow(df: DataFrame, *cols: str) -> DataFrame:
     """Only the named columns, so extra columns never travel or clash."""
     return df.select(*[F.col(f"`{c}`") for c in cols])
+
+
+def text_key():
+    """32 bytes that name the text of a row; null is the empty text."""
+    return F.unhex(F.sha2(F.coalesce("text", F.lit("")), 256))

@@ -205,8 +205,10 @@ def contaminated():
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", window: int = 13) -> DataFrame:
     """docs without the documents of which a twentieth of the words, or more, is benchmark text."""
-    bad = find_overlaps(docs, benchmark, id_col, window=window).where(contaminated()).select(id_col).distinct()
-    return docs.join(bad, id_col, "left_anti")
+    key = "__text_key"  # the verdict is one of the text, so ids may be null or repeat
+    keyed = docs.withColumn(key, C.text_key())
+    bad = find_overlaps(keyed, benchmark, key, window=window).where(contaminated()).select(key).distinct()
+    return keyed.join(bad, key, "left_anti").select(docs.columns)
 
 
 def _one_block(docs: DataFrame, win: Windows, id_col: str, kind_id: str, kind_item: str, digest: bool) -> DataFrame:

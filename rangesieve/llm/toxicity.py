@@ -164,5 +164,7 @@ def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", clean_fr
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", train_rows: int = 12_000) -> DataFrame:
     """docs without the documents that the model rejects."""
-    bad = score(docs, train(docs, labels, id_col, train_rows), id_col).where("toxic").select(id_col).distinct()
-    return docs.join(bad, id_col, "left_anti")
+    key = "__text_key"  # the verdict is one of the text, so ids may be null or repeat
+    keyed = docs.withColumn(key, C.text_key())
+    bad = score(keyed, train(docs, labels, id_col, train_rows), key).where("toxic").select(key).distinct()
+    return keyed.join(bad, key, "left_anti").select(docs.columns)

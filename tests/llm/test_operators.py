@@ -275,6 +275,24 @@ def test_toxicity_held_out(spark):
     assert not any(x["toxic"] for x in toxicity.score(docs_of(spark, ["idiot"]), none).collect())
 
 
+def test_stages_judge_each_row(spark):
+    """Null and repeated ids: a bad row goes, and no clean row goes with it."""
+    r = random.Random(5)
+    say = lambda n: " ".join(f"w{r.randrange(400)}" for _ in range(n))
+    leak = say(30)
+    rows = [(None, leak), (None, say(40)), (1, leak), (1, say(40)), (2, None), (3, say(40))]
+    df = spark.createDataFrame(rows, DOC)
+    left = decontaminate.drop_contaminated(df, spark.createDataFrame([(0, leak)], "item_id long, text string"))
+    assert left.columns == df.columns and sorted(map(str, left.collect())) == sorted(str(x) for x in df.collect() if x["text"] != leak)
+    train = [(k, f"vile nasty rotten {say(6)}" if k % 2 else say(9)) for k in range(200)]
+    bad = "vile nasty rotten vile nasty rotten"
+    rows = train + [(None, bad), (None, say(9)), (0, bad)]
+    df = spark.createDataFrame(rows, DOC)
+    labels = spark.createDataFrame([(k, 1, k % 2) for k in range(1, 200)], "doc_id long, quality int, toxic int")
+    left = [tuple(x) for x in toxicity.drop_toxic(df, labels).collect()]
+    assert not any(t == bad for _, t in left) and rows[0] in left and rows[-2] in left
+
+
 def brute_pii(text):
     def luhn(d):
         total = 0
