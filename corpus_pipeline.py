@@ -36,9 +36,9 @@ def redact_pii(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token ids of every document that is left."""
-    got = sentencepiece_codec.encode_decode(docs, tokenizer_path("piece_bpe_32k.model"), decode=False)
-    return got.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids")
+    """Token ids of every document that is left, and the digest of the text that they decode to."""
+    got = sentencepiece_codec.encode_decode(docs, tokenizer_path("piece_bpe_32k.model"))
+    return got.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
 STAGES = [

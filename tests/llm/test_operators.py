@@ -395,6 +395,18 @@ def test_media_finds_edited_copies(spark):
     assert got[900] == 900 and got[902] == 901 and got[903] == 903
 
 
+def test_pipeline_decodes(spark):
+    import sentencepiece
+
+    import corpus_pipeline
+
+    lib = sentencepiece.SentencePieceProcessor(model_file=queries.tokenizer_path("piece_bpe_32k.model"))
+    texts = ["One two  three.", "ﬁne é", "", "x\ny"]
+    got = {r["doc_id"]: r for r in corpus_pipeline.tokenize(spark, docs_of(spark, texts, extra=False), SF).collect()}
+    for k, t in enumerate(texts):
+        assert got[k]["decoded_sha256"] == hashlib.sha256(lib.decode(lib.encode(t)).encode()).hexdigest()
+
+
 def test_pipeline_keeps_clean_rows(spark, monkeypatch):
     import corpus_pipeline
 
