@@ -40,9 +40,20 @@ class Scratch:
         out._scratch_path = path
         return out
 
-    def drop(self, df: DataFrame) -> None:
-        """Deletes a saved table that no later read needs."""
-        path = self.spark._jvm.org.apache.hadoop.fs.Path(df._scratch_path)
+    def drop(self, *tables: DataFrame) -> None:
+        """Deletes saved tables that no later read needs."""
+        for df in tables:
+            self._delete(df._scratch_path)
+
+    def keep(self, df: DataFrame, name: str) -> DataFrame:
+        """Saves the result in a folder of its own and deletes all other tables of this scratch."""
+        path = f"{self.root}-{name}"
+        df.write.parquet(path)
+        self._delete(self.root)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def _delete(self, path: str) -> None:
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(path)
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
