@@ -215,6 +215,55 @@ def shingle_sets(w: Words, k: int) -> tuple[np.ndarray, np.ndarray]:
     return row, h
 
 
+# --------------------------------------------------------------------------- filters of keys
+FILTER_BITS = (1 << 20, 1 << 27)
+FILTER_PARTS = 32
+
+
+def _spots(key: np.ndarray, bits: int) -> list[np.ndarray]:
+    h = mix64(key.view(np.uint64))
+    return [((h >> np.uint64(k)) & np.uint64(bits - 1)).astype(np.int64) for k in (0, 18, 36)]
+
+
+def maybe(packed: np.ndarray, key: np.ndarray) -> np.ndarray:
+    """Whether each key (int64) may be among those of a filter; False is certain."""
+    out = np.ones(len(key), bool)
+    for at in _spots(np.ascontiguousarray(key, np.int64), len(packed) * 8):
+        out &= (packed[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)
+    return out
+
+
+def key_filter(keys: DataFrame, col: str) -> np.ndarray:
+    """A Bloom filter over a saved table's long keys, of 16 MB at most. It spares exchanges and
+    decides nothing: a join with the keys themselves must follow."""
+    many = keys.count()
+    bits = FILTER_BITS[0]
+    while bits < min(12 * many, FILTER_BITS[1]):
+        bits *= 2
+    part = bits // 8 // FILTER_PARTS
+
+    def run(batches):
+        mine = np.zeros(bits, bool)
+        for batch in batches:
+            for at in _spots(batch.column(0).to_numpy().astype(np.int64), bits):
+                mine[at] = True
+        packed = np.packbits(mine).reshape(FILTER_PARTS, -1)
+        some = [k for k in range(FILTER_PARTS) if packed[k].any()]
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([packed[k].tobytes() for k in some], pa.binary())], names=["part", "bits"])
+
+    def join(pdf):
+        out = np.zeros(part, np.uint8)
+        for x in pdf["bits"]:
+            out |= np.frombuffer(x, np.uint8)
+        return type(pdf)({"part": pdf["part"].iloc[:1], "bits": [out.tobytes()]})
+
+    out = np.zeros((FILTER_PARTS, part), np.uint8)
+    parts = keys.select(col).mapInArrow(run, "part int, bits binary").groupBy("part").applyInPandas(join, "part int, bits binary")
+    for r in parts.collect():
+        out[r["part"]] = np.frombuffer(r["bits"], np.uint8)
+    return out.reshape(-1)
+
+
 def narrow(df: DataFrame, *cols: str) -> DataFrame:
     """Only the named columns, so extra columns never travel or clash."""
     return df.select(*[F.col(f"`{c}`") for c in cols])

@@ -156,40 +156,10 @@ def _key(digest: bytes) -> int:
     return int.from_bytes(digest[:8], "little", signed=True)
 
 
-BLOOM_BITS = 1 << 23
-
-
-def _spots(key: np.ndarray) -> list[np.ndarray]:
-    h = C.mix64(key.view(np.uint64))
-    return [(h >> np.uint64(20 * k) & np.uint64(BLOOM_BITS - 1)).astype(np.int64) for k in range(3)]
-
-
-def _wanted_filter(ids: DataFrame) -> np.ndarray:
-    """A Bloom filter of fixed size over node ids (column id): at any scale one megabyte travels."""
-
-    def run(batches):
-        bits = np.zeros(BLOOM_BITS, bool)
-        for batch in batches:
-            for at in _spots(batch.column(0).to_numpy().astype(np.int64)):
-                bits[at] = True
-        packed = np.packbits(bits).reshape(32, -1)
-        some = [k for k in range(32) if packed[k].any()]
-        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([packed[k].tobytes() for k in some], pa.binary())], names=["part", "bits"])
-
-    def join(pdf: pd.DataFrame) -> pd.DataFrame:
-        out = np.bitwise_or.reduce([np.frombuffer(b, np.uint8) for b in pdf["bits"]])
-        return pd.DataFrame({"part": pdf["part"].iloc[:1], "bits": [out.tobytes()]})
-
-    out = np.zeros((32, BLOOM_BITS // 256), np.uint8)
-    for r in ids.select("id").mapInArrow(run, "part int, bits binary").groupBy("part").applyInPandas(join, "part int, bits binary").collect():
-        out[r["part"]] = np.frombuffer(r["bits"], np.uint8)
-    return out.reshape(-1)
-
-
 def _sets(docs: DataFrame, id_col: str, k: int, by_digest: bool, ids: DataFrame) -> DataFrame:
     """Node id and its set as packed hashes in ascending order, of at least the nodes in ids."""
     classes = C.byte_classes("blank")
-    wanted = docs.sparkSession.sparkContext.broadcast(_wanted_filter(ids))
+    wanted = docs.sparkSession.sparkContext.broadcast(C.key_filter(ids, "id"))
 
     def run(batches):
         for batch in batches:
@@ -205,8 +175,7 @@ def _sets(docs: DataFrame, id_col: str, k: int, by_digest: bool, ids: DataFrame)
                     key = pa.array([_key(hashlib.blake2b(x, digest_size=16).digest()) for x in packed], pa.int64())
                 else:
                     key = ids.slice(a, b - a).cast(pa.int64())
-                known = key.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
-                keep = np.logical_and.reduce([wanted.value[at >> 3] >> (7 - (at & 7)) & 1 for at in _spots(known)]).astype(bool)
+                keep = C.maybe(wanted.value, key.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64))
                 yield pa.RecordBatch.from_arrays([key.filter(pa.array(keep)), pa.array(packed, pa.binary()).filter(pa.array(keep))], names=["id", "packed"])
 
     return C.narrow(docs, id_col, "text").mapInArrow(run, "id long, packed binary")

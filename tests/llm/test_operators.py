@@ -93,6 +93,22 @@ def test_ngram_join_odd_tables(spark):
     assert got == sorted([(1, 2, 1), (1, 2, 1), (1, 2, 1), (5, 2, 1), (None, 2, 1), (None, 0, None), (9, 0, 9)], key=repr)
 
 
+def test_ngram_join_other_ids(spark):
+    rows = [("b", "a b c d"), ("a", "a b c d"), ("c", "x y z q"), ("d", None)]
+    got = ngram_join.ngram_components(spark.createDataFrame(rows, "doc_id string, text string")).collect()
+    assert {r[0]: (r[1], r[2]) for r in got} == {"a": (2, "a"), "b": (2, "a"), "c": (2, "c"), "d": (0, "d")}
+
+
+def test_keep_one_odd_ids(spark):
+    """Null and repeated ids: one row of each component stays, blank texts all stay."""
+    same = "one two three four five six seven"
+    rows = [(None, same, "p"), (3, same, "q"), (3, same, "r"), (3, "other words are here now for all", "s"), (7, "OTHER words are here now for all", "t"),
+            (None, None, "u"), (None, "", "v"), (None, None, "w")]
+    out = ngram_join.keep_one(spark.createDataFrame(rows, "doc_id long, text string, name string"))
+    got = sorted(r["name"] for r in out.collect())
+    assert out.columns == ["doc_id", "text", "name"] and got in (["q", "s", "u", "v", "w"], ["r", "s", "u", "v", "w"])
+
+
 def test_keep_one_keeps_columns(spark):
     texts = ["one two three four five six seven"] * 3 + ["other words are here now for all"]
     df = docs_of(spark, texts)
@@ -151,7 +167,7 @@ def test_sentence_spans(spark):
     own = [[say() for _ in range(4)] for _ in range(4)]
     texts = [" ".join(o[:2]) + " " + passage + "\n" + " ".join(o[2:]) for o in own[:3]] + [" ".join(own[3]), None, "", "word"]
     texts.append(" ".join(own[3]) + " " + " ".join(own[3]))
-    got = {x["doc_id"]: x for x in sentence_spans.remove_repeats(docs_of(spark, texts)).collect()}
+    got = {x["doc_id"]: x for x in sentence_spans.remove_repeats(docs_of(spark, texts), long_words=40).collect()}
     assert len(got) == len(texts)
     assert got[0]["text"] == texts[0] and got[3]["text"] == texts[3] and got[4]["text"] is None and got[5]["text"] == ""
     for k in (1, 2):
@@ -193,6 +209,53 @@ def test_sentence_spans_short_lines_and_clipped(spark):
         seen |= now
 
 
+def brute_later_windows(texts, size):
+    """For each text, whether a window of that many words stands in an earlier text; whether in any other one."""
+    words = [re.findall("[^\x20\x09-\x0d]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or "")) for t in texts]
+    sets = [{tuple(w[a : a + size]) for a in range(len(w) - size + 1)} for w in words]
+    first, count = {}, {}
+    for k, s in enumerate(sets):
+        for x in s:
+            first.setdefault(x, k)
+            count[x] = count.get(x, 0) + 1
+    return [any(first[x] < k for x in s) for k, s in enumerate(sets)], [any(count[x] > 1 for x in s) for s in sets]
+
+
+def test_sentence_spans_equal_brute_force(spark):
+    """Every document with a later window is cut, and no document without a shared one; nothing later is left."""
+    r = random.Random(12)
+    vocab = [f"w{k}" for k in range(400)]
+    say = lambda n: " ".join(r.choice(vocab) + ("." if r.random() < 0.1 else "\n" if r.random() < 0.05 else "") for _ in range(n))
+    shared = [say(r.randint(15, 120)) for _ in range(12)]
+    texts = []
+    for _ in range(90):
+        parts = [say(r.randint(0, 80)) for _ in range(4)]
+        for p in range(3):
+            if r.random() < 0.4:
+                w = r.choice(shared).split(" ")
+                a = r.randint(0, max(0, len(w) - 45))
+                parts.insert(2 * p + 1, " ".join(w[a : a + r.randint(40, 120)]))
+        texts.append(" ".join(parts))
+    loop = say(30)
+    texts += [" ".join([loop] * 6), texts[3], texts[5].upper(), "", None]
+    got = {x["doc_id"]: x for x in sentence_spans.remove_repeats(docs_of(spark, texts)).collect()}
+    later, any_shared = brute_later_windows(texts, 51)
+    assert sum(later) > 20 and not all(any_shared)
+    for k in range(len(texts)):
+        assert (got[k]["n_removed"] > 0) == later[k], k
+    assert not any(brute_later_windows([got[k]["text"] for k in range(len(texts))], 51)[0])
+
+
+def test_sentence_spans_odd_ids(spark):
+    long = " ".join(f"t{k}" for k in range(60)) + "."
+    rows = [(None, long, "a"), (None, long, "b"), (4, f"x. {long}", "c"), (4, "y z.", "d"), (4, "y z.", "e")]
+    out = sentence_spans.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string, spots string"))
+    got = sorted((r["doc_id"] or 0, r["n_removed"]) for r in out.collect())
+    assert got in ([(0, 0), (0, 0), (4, 0), (4, 0), (4, 1)], [(0, 1), (0, 1), (4, 0), (4, 0), (4, 0)])
+    named = spark.createDataFrame([("p", long), ("q", long)], "doc_id string, text string")
+    assert {r["doc_id"]: r["n_removed"] for r in sentence_spans.remove_repeats(named).collect()} == {"p": 0, "q": 1}
+
+
 def odd_texts(seed=1, n=300):
     r = random.Random(seed)
     signs = "ab  th▁e\n\t①ﬁé漢字🙂\x00\x01<s>0 x'.ΣİB"
