@@ -1,30 +1,42 @@
 """Copies of images by local descriptors: cropped or edited copies share classes.
 
 Grey images become key points (Harris corners at two scales), each with the direction of its
-intensity centroid and 128 binary brightness tests turned into that direction. Four 32-bit parts of
-a descriptor are keys of four tables; two key points that agree on a part and differ in at most
-`max_bits` of all tests match. Matches of two images must agree on turn, scale and shift
-(geometric consensus) at least `votes` times. Images with equal pixels collapse first.
-
-Within a table entry each image meets the entry's first image and the one before it, not all
-others, so a group of n copies costs n comparisons in each entry; the classes are the connected
-components of the links. An image that is null, damaged or smaller than 24 pixels on a side has no
-key points and is linked only with equal pixels (null with nothing). Repeated rows share a class.
+intensity centroid and 256 binary brightness tests turned into that direction. Eight 32-bit parts
+of a descriptor are keys of eight tables; two key points meet if they agree on a part and differ in
+at most `max_bits` of all tests. Two images are linked if, for one turn, scale and shift
+(geometric consensus), at least `votes` key points of either image, and `share` of those of the
+image that has fewer, agree within `max_bits`, two of them by meeting in a table. Images with equal pixels collapse first.
+
+* wave 1 proposes for each image the entry head that it shares most entries with, verifies and
+  contracts what is linked;
+* wave 2 lets every two key points of different components meet that share a table entry, except
+  where both are the most common ones of their images: as a link needs two meetings, another one
+  shows it. What meets is proposed and verified.
+
+So each link that joins two classes is found, whatever else stands in an entry, while a group of n
+copies costs about n proposals. The classes are the connected components of the links.
+
+An image that is null, damaged or smaller than 24 pixels on a side has no key points and is linked
+only with equal pixels (null with nothing). Repeated rows share a class; an id may stand on
+different images. Ids are of any type that can be ordered; a null id is no name: class_id is the
+least other id of the class, or null. An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import common as C
 from .components import components
 
-RADIUS, TESTS = 7, 128
+RADIUS, TESTS, PARTS, MARGIN, STACK = 24, 256, 8, 8, 32
 _RNG = np.random.Generator(np.random.PCG64(5))
 PAIRS = np.clip(_RNG.normal(0, RADIUS / 2, (TESTS, 4)), -RADIUS + 1, RADIUS - 1)
+POINT = np.dtype([("x", "<f4"), ("y", "<f4"), ("size", "<f4"), ("angle", "<f4"), ("bits", "<u8", (TESTS // 64,))])
 
 
 def _box(img: np.ndarray, r: int) -> np.ndarray:
@@ -35,7 +47,7 @@ def _box(img: np.ndarray, r: int) -> np.ndarray:
 
 
 def key_points(img: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(image, x, y, angle, bits as 4 x uint32) of corners of a stack of equal-sized grey images."""
+    """(image, x, y, angle, bits as 4 x uint64) of corners of a stack of equal-sized grey images."""
     img = img.astype(np.float64)
     gy, gx = np.gradient(img, axis=(1, 2))
     xx, yy, xy = _box(gx * gx, 2), _box(gy * gy, 2), _box(gx * gy, 2)
@@ -45,15 +57,14 @@ def key_points(img: np.ndarray) -> tuple[np.ndarray, ...]:
         for dx in range(-3, 4):
             top = np.maximum(top, np.roll(r, (dy, dx), (1, 2)))
     peak = (r == top) & (r > 0.01 * r.max((1, 2), keepdims=True)) & (r > 1e-9)
-    m = RADIUS + 3
-    peak[:, :m] = peak[:, -m:] = False
-    peak[:, :, :m] = peak[:, :, -m:] = False
+    peak[:, :MARGIN] = peak[:, -MARGIN:] = False
+    peak[:, :, :MARGIN] = peak[:, :, -MARGIN:] = False
     i, y, x = np.nonzero(peak)
-    d = np.arange(-RADIUS, RADIUS + 1)
+    d = np.arange(1 - MARGIN, MARGIN)
     ox, oy = np.meshgrid(d, d)
-    disc = (ox**2 + oy**2 <= RADIUS**2).ravel()
+    disc = (ox**2 + oy**2 < MARGIN**2).ravel()
     ox, oy = ox.ravel()[disc], oy.ravel()[disc]
-    smooth = _box(img, 1)
+    smooth = _box(img, 2)
     patch = smooth[i[:, None], y[:, None] + oy, x[:, None] + ox]
     patch = patch - patch.mean(1, keepdims=True)
     angle = np.arctan2((patch * oy).sum(1), (patch * ox).sum(1))
@@ -65,87 +76,184 @@ def key_points(img: np.ndarray) -> tuple[np.ndarray, ...]:
         return smooth[i[:, None], np.clip(v, 0, img.shape[1] - 1), np.clip(u, 0, img.shape[2] - 1)]
 
     bits = look(PAIRS[:, 0], PAIRS[:, 1]) < look(PAIRS[:, 2], PAIRS[:, 3])
-    words = np.packbits(bits, axis=1).view(">u4").astype(np.int64)
-    return i, x, y, angle, words
+    return i, x, y, angle, np.packbits(bits, axis=1).view("<u8")
+
 
+def _stack_points(stack: list[tuple[int, np.ndarray]]):
+    """(name, packed points) of images of one shape."""
+    img = np.stack([p for _, p in stack]).astype(np.float64)
+    owner, found = [], []
+    for size in (1, 2):
+        if size == 2:
+            h, w = img.shape[1] // 2 * 2, img.shape[2] // 2 * 2
+            img = (img[:, 0:h:2, 0:w:2] + img[:, 1:h:2, 0:w:2] + img[:, 0:h:2, 1:w:2] + img[:, 1:h:2, 1:w:2]) / 4
+        if min(img.shape[1:]) >= 24:
+            i, x, y, angle, bits = key_points(img)
+            got = np.zeros(len(i), POINT)
+            got["x"], got["y"], got["size"], got["angle"], got["bits"] = x * size, y * size, size, angle, bits
+            owner.append(i)
+            found.append(got)
+    owner, found = np.concatenate(owner), np.concatenate(found)
+    for k, (name, _) in enumerate(stack):
+        yield name, found[owner == k]
 
-def descriptors(images: DataFrame, id_col: str = "id") -> DataFrame:
-    """(id, x, y, size, angle, part, w0..w3) of every key point; images: id, width, height, pixels (grey bytes)."""
+
+def descriptors(images: DataFrame) -> DataFrame:
+    """(img, n, points) with packed key points; images: img, width, height, pixels (grey bytes)."""
 
     def run(batches):
         for batch in batches:
-            rows = [(i, w, h, np.frombuffer(p, np.uint8).reshape(h, w)) for i, w, h, p in zip(*(batch.column(k).to_pylist() for k in range(4)))
-                    if p is not None and w and h and len(p) == w * h and min(w, h) >= 24]
-            out = []
-            shapes: dict = {}
-            for i, w, h, p in rows:
-                shapes.setdefault((h, w), []).append((i, p))
-            for group in shapes.values():
-                for a in range(0, len(group), 32):
-                    ids = np.array([g[0] for g in group[a : a + 32]], np.int64)
-                    img = np.stack([g[1] for g in group[a : a + 32]]).astype(np.float64)
-                    for size in (1, 2):
-                        if size == 2:
-                            h, w = img.shape[1] // 2 * 2, img.shape[2] // 2 * 2
-                            img = (img[:, 0:h:2, 0:w:2] + img[:, 1:h:2, 0:w:2] + img[:, 0:h:2, 1:w:2] + img[:, 1:h:2, 1:w:2]) / 4
-                        if min(img.shape[1:]) >= 24:
-                            k, x, y, angle, words = key_points(img)
-                            out.append((ids[k], x * size, y * size, np.full(len(k), size), angle, *words.T))
-            cols = [np.concatenate(c) for c in zip(*out)] if out else [np.empty(0)] * 9
-            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.float64()] + [pa.int64()] * 4
+            img, wide, high = (batch.column(k).to_pylist() for k in range(3))
+            names, counts, blobs, shapes = [], [], [], {}
+
+            def flush(stack):
+                for name, found in _stack_points(stack):
+                    names.append(name)
+                    counts.append(len(found))
+                    blobs.append(found.tobytes())
+
+            for k in range(batch.num_rows):
+                pixels, w, h = batch.column(3)[k], wide[k], high[k]
+                if not pixels.is_valid or not w or not h or min(w, h) < 24:
+                    continue
+                raw = np.frombuffer(pixels.as_buffer(), np.uint8)
+                if len(raw) == w * h:
+                    stack = shapes.setdefault((h, w), [])
+                    stack.append((img[k], raw.reshape(h, w)))
+                    if len(stack) == STACK:
+                        flush(shapes.pop((h, w)))
+            for stack in shapes.values():
+                flush(stack)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(c, k) if len(c) else pa.array([], k) for c, k in zip(cols, kinds)], names=["id", "x", "y", "size", "angle", "w0", "w1", "w2", "w3"]
+                [pa.array(names, pa.int64()), pa.array(counts, pa.int64()), pa.array(blobs, pa.binary())], names=["img", "n", "points"]
             )
 
-    cols = images.select(F.col(id_col).cast("long").alias("id"), F.col("width").cast("int"), F.col("height").cast("int"), "pixels")
-    return cols.mapInArrow(run, "id long, x int, y int, size int, angle double, w0 long, w1 long, w2 long, w3 long")
+    return images.select("img", F.col("width").cast("int"), F.col("height").cast("int"), "pixels").mapInArrow(run, "img long, n long, points binary")
+
+
+def _entries(points: DataFrame) -> DataFrame:
+    """(key, img, pt, b0..b3): one row for each table in which a key point stands."""
+    names = ["key", "img", "pt", "b0", "b1", "b2", "b3"]
+
+    def run(batches):
+        for batch in batches:
+            img, n = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            bits = np.frombuffer(b"".join(batch.column(2).to_pylist()), POINT)["bits"]
+            words = np.ascontiguousarray(bits).view("<u4").astype(np.int64)
+            pt = C.ragged_index(np.zeros(len(n), np.int64), n)
+            key = words + (np.arange(PARTS) << 32)
+            wide = [np.repeat(x, PARTS) for x in (np.repeat(img, n), pt, *np.ascontiguousarray(bits).view("<i8").T)]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (key.ravel(), *wide)], names=names)
+
+    return points.mapInArrow(run, "key long, img long, pt long, b0 long, b1 long, b2 long, b3 long")
+
 
+def _agree(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, max_bits: int, votes: int, share: float) -> np.ndarray:
+    """Whether each pair of point lists (a: those of the first images in a row, na: how many) has a consensus."""
+    combos = na * nb
+    pair = np.repeat(np.arange(len(na)), combos)
+    at = np.arange(len(pair)) - np.repeat(np.cumsum(combos) - combos, combos)
+    i = np.repeat(np.cumsum(na) - na, combos) + at // np.maximum(nb, 1)[pair]
+    j = np.repeat(np.cumsum(nb) - nb, combos) + at % np.maximum(nb, 1)[pair]
+    apart = a["bits"][i] ^ b["bits"][j]
+    near = np.flatnonzero(np.bitwise_count(apart).sum(1) <= max_bits)
+    met = (np.ascontiguousarray(apart[near]).view("<u4") == 0).any(1)
+    pair, i, j = pair[near], i[near], j[near]
+    p, q = a[i], b[j]
+    turn = np.floor(np.mod(q["angle"] - p["angle"], 2 * np.pi) / (np.pi / 6) + 0.5).astype(np.int64) % 12
+    c, s, scale = np.cos(turn * np.pi / 6), np.sin(turn * np.pi / 6), q["size"] / p["size"]
+    sx = q["x"] - scale * (c * p["x"] - s * p["y"])
+    sy = q["y"] - scale * (s * p["x"] + c * p["y"])
+    ok = np.zeros(len(na), bool)
+    enough = np.maximum(votes, np.ceil(share * np.minimum(na, nb)))
+    similar = (pair * 12 + turn) * 8 + (scale * 2).astype(np.int64)
+    for dx in (0, 1):
+        for dy in (0, 1):
+            cell = np.stack([similar, np.floor(sx / 12).astype(np.int64) + dx, np.floor(sy / 12).astype(np.int64) + dy], 1)
+            _, head, cell = np.unique(cell // [1, 2, 2], axis=0, return_index=True, return_inverse=True)
+            cell = cell.ravel()
+            few = np.full(len(head), True)
+            for keep, least in ((np.ones(len(pair), bool), enough[pair[head]]), (met, 2)):
+                for end in (i, j):
+                    one = np.unique(np.stack([cell[keep], end[keep]], 1), axis=0)[:, 0]
+                    few &= np.bincount(one, minlength=len(head)) >= least
+            ok[pair[head[few]]] = True
+    return ok
 
-def copy_classes(images: DataFrame, id_col: str = "id", max_bits: int = 24, votes: int = 3) -> DataFrame:
-    """id, class_id (least id of the class), n_points, n_links of every image."""
+
+def _verify(pairs: DataFrame, points: DataFrame, max_bits: int, votes: int, share: float) -> DataFrame:
+    """The pairs (u, v) that are linked."""
+
+    def run(batches):
+        for batch in batches:
+            for k in range(0, batch.num_rows, 512):
+                part = batch.slice(k, 512)
+                sides = [np.frombuffer(b"".join(part.column(c).to_pylist()), POINT) for c in (3, 5)]
+                ok = pa.array(_agree(*sides, part.column(2).to_numpy(), part.column(4).to_numpy(), max_bits, votes, share))
+                yield pa.RecordBatch.from_arrays([part.column(0).filter(ok), part.column(1).filter(ok)], names=["u", "v"])
+
+    both = pairs.join(points.toDF("u", "un", "up"), "u").join(points.toDF("v", "vn", "vp"), "v")
+    return both.select("u", "v", "un", "up", "vn", "vp").mapInArrow(run, "u long, v long")
+
+
+def copy_classes(images: DataFrame, id_col: str = "id", max_bits: int = 32, votes: int = 4, share: float = 0.15) -> DataFrame:
+    """id, class_id (least id of the class), n_points, n_links (verified ones, as many as connect the classes) of every image."""
+    if votes < 2:
+        raise ValueError("votes must be 2 or more")
     scratch = C.Scratch(images.sparkSession, "media")
     images = C.narrow(images, id_col, "width", "height", "pixels").withColumnRenamed(id_col, "id")
-    digest = F.when(F.col("pixels").isNotNull(), F.sha2(F.concat_ws(":", "width", "height", F.hex("pixels")), 256))
-    named = scratch.save(images.select("id", digest.alias("digest")), "ids")
-    same = named.where("digest is not null").groupBy("digest").agg(F.min("id").alias("head"))
-    heads = images.withColumn("digest", digest).join(same.select("digest", "head"), "digest").where("id = head").dropDuplicates(["id"])
-    points = scratch.save(descriptors(heads.select("id", "width", "height", "pixels")), "points")
-    parts = points.select("id", "x", "y", "size", "angle", "w0", "w1", "w2", "w3", F.posexplode(F.array("w0", "w1", "w2", "w3")).alias("part", "word"))
-    point = F.struct("id", "x", "y", "size", "angle", "w0", "w1", "w2", "w3")
-    first = parts.groupBy("part", "word").agg(F.min(point).alias("b"), F.count("*").alias("many")).where("many > 1").drop("many")
-    shared = parts.join(first, ["part", "word"])
-    to_first = shared.select(point.alias("a"), "b")
-    # entries are thousands of rows at most unless one patch is everywhere; salted neighbours keep the window bounded
-    salted = shared.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(64)))
-    near = Window.partitionBy("part", "word", "salt").orderBy("id", "x", "y", "size")
-    to_last = salted.select(point.alias("a"), F.lag(point).over(near).alias("b")).where("b is not null")
-    both = to_first.union(to_last).where("a.id <> b.id")
-    both = both.selectExpr("if(a.id < b.id, a, b) as a", "if(a.id < b.id, b, a) as b").distinct()
-    bits = " + ".join(f"bit_count(a.w{k} ^ b.w{k})" for k in range(4))
-    both = both.where(f"{bits} <= {max_bits}")
-    # the similarity that takes a's point onto b's, in coarse steps
-    both = both.selectExpr(
-        "a.id as u", "b.id as v", "cast(floor(pmod(b.angle - a.angle, 2 * pi()) / (pi() / 6) + 0.5) as int) % 12 as turn",
-        "a.size * 10 + b.size as scale",
-        "a.x * b.size / a.size as ax", "a.y * b.size / a.size as ay", "b.x as bx", "b.y as by", "b.angle - a.angle as t",
-    )
-    both = both.withColumn("sx", F.expr("floor((bx - (cos(t) * ax - sin(t) * ay)) / 12)")).withColumn(
-        "sy", F.expr("floor((by - (sin(t) * ax + cos(t) * ay)) / 12)")
-    )
-    cells = both.select("u", "v", "turn", "scale", F.expr("explode(array(0, 1))").alias("dx"), "sx", "sy", "ax", "ay").select(
-        "u", "v", "turn", "scale", (F.col("sx") + F.col("dx")).alias("sx"), F.expr("explode(array(sy, sy + 1))").alias("sy"), "ax", "ay"
-    )
-    agreed = cells.groupBy("u", "v", "turn", "scale", "sx", "sy").agg(F.count_distinct("ax", "ay").alias("n"))
-    links = scratch.save(agreed.where(f"n >= {votes}").select("u", "v").distinct(), "links")
+    images = images.withColumn("digest", F.when(F.col("pixels").isNotNull(), F.sha2(F.concat_ws(":", "width", "height", F.hex("pixels")), 256)))
+    named = scratch.save(images.select("id", "digest"), "ids")
+    # an image is named by its least id; where ids repeat, are null or no integers, by its digest instead
+    odd = not isinstance(named.schema["id"].dataType, T.IntegralType) or named.groupBy("id").count().where("count > 1 or id is null").limit(1).count()
+    name = F.xxhash64("digest") if odd else F.col("id").cast("long")
+    same = scratch.save(named.where("digest is not null").groupBy("digest").agg(F.min(name).alias("img")), "images")
+    if odd:
+        heads = images.where("digest is not null").groupBy("digest").agg(*[F.first(c).alias(c) for c in ("width", "height", "pixels")]).withColumn("img", F.xxhash64("digest"))
+    else:
+        heads = images.join(same.select(F.col("img").alias("id"), "img"), "id")
+    points = scratch.save(descriptors(heads.select("img", "width", "height", "pixels")), "points")
+    keys = _entries(points).select("key")
+    several = scratch.save(keys.groupBy("key").agg(F.count("*").alias("many")).where("many > 1"), "keys")
+    entries = _entries(points).join(several, "key")
+    common = entries.groupBy("img", "pt").agg(F.max("many").alias("many")).groupBy("img").agg(F.max_by("pt", F.struct("many", "pt")).alias("hot"))
+    entries = scratch.save(entries.drop("many"), "entries")
+
+    # wave 1
+    centre = entries.groupBy("key").agg(F.min("img").alias("centre"))
+    votes_for = entries.select("key", "img").join(centre, "key").where("img <> centre").groupBy("img", "centre").agg(F.count("*").alias("shared"))
+    best = votes_for.groupBy("img").agg(F.max_by("centre", F.struct("shared", -F.col("centre"))).alias("u")).select("u", F.col("img").alias("v"))
+    first = scratch.save(_verify(best, points, max_bits, votes, share), "links")
+    labels = scratch.save(components(first, scratch).withColumnRenamed("node", "img"), "labels")
+
+    # wave 2
+    listed = entries.join(labels, "img", "left").join(common, "img").withColumn("component", F.coalesce("component", "img")).withColumn("probe", F.col("pt") != F.col("hot"))
+    listed = scratch.save(listed.select("key", "img", "component", "probe", "b0", "b1", "b2", "b3"), "listed")
+    lead = listed.groupBy("key", "component").agg(F.count("*").alias("many")).groupBy("key").agg(
+        F.max_by("component", F.struct("many", "component")).alias("lead"), F.count("*").alias("several")
+    ).where("several > 1").drop("several")
+    listed = listed.join(lead, "key").withColumn("minor", F.col("component") != F.col("lead"))
+    side = lambda s: listed.select("key", *[F.col(c).alias(s + c) for c in ("img", "component", "probe", "minor", "b0", "b1", "b2", "b3")])
+    apart = sum(F.bit_count(F.col(f"ab{k}").bitwiseXOR(F.col(f"bb{k}"))) for k in range(TESTS // 64))
+    meet = (F.col("acomponent") != F.col("bcomponent")) & (apart <= max_bits)
+    met = side("a").where("aprobe and aminor").join(side("b"), "key").where(meet)
+    met = met.unionByName(side("a").where("aprobe and not aminor").join(side("b").where("bminor"), "key").where(meet))
+    pairs = scratch.save(met.select(F.least("aimg", "bimg").alias("u"), F.greatest("aimg", "bimg").alias("v")).distinct(), "met")
+    second = scratch.save(_verify(pairs, points, max_bits, votes, share), "links")
+    links = first.union(second)
     labels = components(links, scratch)
-    degree = links.select(F.explode(F.array("u", "v")).alias("head")).groupBy("head").agg(F.count("*").alias("n_links"))
-    counts = points.groupBy(F.col("id").alias("head")).agg(F.count("*").alias("n_points"))
-    out = named.join(same, "digest", "left")
-    out = out.join(labels.withColumnRenamed("node", "head"), "head", "left").join(counts, "head", "left").join(degree, "head", "left")
-    return out.select(
-        F.col("id").alias(id_col), F.coalesce("component", "head", "id").alias("class_id"),
+
+    degree = links.select(F.explode(F.array("u", "v")).alias("img")).groupBy("img").agg(F.count("*").alias("n_links"))
+    counts = points.select("img", F.col("n").alias("n_points"))
+    out = named.join(same, "digest", "left").join(labels.withColumnRenamed("node", "img"), "img", "left")
+    out = out.join(counts, "img", "left").join(degree, "img", "left").withColumn("label", F.coalesce("component", "img"))
+    least = out.where("label is not null").groupBy("label").agg(F.min("id").alias("least"))
+    out = out.join(least, "label", "left")
+    out = out.select(
+        F.col("id").alias(id_col), F.when(F.col("label").isNull(), F.col("id")).otherwise(F.col("least")).alias("class_id"),
         F.coalesce("n_points", F.lit(0)).cast("long").alias("n_points"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"),
     )
+    return scratch.keep(out, "classes")
 
 
 def render(vector: np.ndarray, size: int = 72) -> np.ndarray:

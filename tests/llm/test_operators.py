@@ -458,6 +458,40 @@ def test_media_finds_edited_copies(spark):
     assert got[900] == 900 and got[902] == 901 and got[903] == 903
 
 
+def test_media_links_equal_brute_force(spark):
+    """The classes are the components of all linked pairs; copies by truth are caught, others left alone."""
+    rng = np.random.default_rng(3)
+    base = rng.normal(size=(60, 64))
+    vectors = np.concatenate([base] + [base[:20] + rng.normal(0, 0.1, (20, 64)) for _ in range(3)])
+    rows = [(k, 72, 72, bytearray(media.render(v).tobytes())) for k, v in enumerate(vectors)]
+    df = spark.createDataFrame(rows, "id long, width int, height int, pixels binary")
+    got = {x["id"]: x["class_id"] for x in media.copy_classes(df).collect()}
+    packed = [found for _, found in media._stack_points([(k, np.frombuffer(r[3], np.uint8).reshape(72, 72)) for k, r in enumerate(rows)])]
+    label = list(range(len(rows)))
+    for a in range(len(rows)):
+        for b in range(a + 1, len(rows)):
+            n = [np.array([len(packed[k])]) for k in (a, b)]
+            if media._agree(packed[a], packed[b], *n, 32, 4, 0.15)[0]:
+                low, high = sorted((label[a], label[b]))
+                label = [low if x == high else x for x in label]
+    assert [got[k] for k in range(len(rows))] == label
+    truth = [k if k < 60 else (k - 60) % 20 for k in range(len(rows))]
+    assert sum(label[k] == truth[k] for k in range(60, len(rows))) >= 54 and label[:60] == list(range(60))
+
+
+def test_media_odd_tables(spark):
+    assert media.copy_classes(spark.createDataFrame([], "id long, width int, height int, pixels binary")).count() == 0
+    rng = np.random.default_rng(5)
+    one, two = (media.render(rng.normal(size=64), 96) for _ in range(2))
+    crop = np.ascontiguousarray(two[4:92, 6:94])
+    raw = lambda x: (x.shape[1], x.shape[0], bytearray(x.tobytes()))
+    rows = [(1, *raw(one), "a", 5), (1, *raw(two), "b", 5), (None, *raw(two), "c", 5), (3, *raw(crop), "d", 5), (4, None, None, None, "e", 5)]
+    got = media.copy_classes(spark.createDataFrame(rows, "id long, width int, height int, pixels binary, img string, n long")).collect()
+    assert sorted((x["id"] or 0, x["class_id"]) for x in got) == [(0, 1), (1, 1), (1, 1), (3, 1), (4, 4)]
+    named = spark.createDataFrame([("b", *raw(one)), ("a", *raw(one)), ("c", *raw(two))], "id string, width int, height int, pixels binary")
+    assert {x["id"]: x["class_id"] for x in media.copy_classes(named).collect()} == {"a": "a", "b": "a", "c": "c"}
+
+
 def test_pipeline_decodes(spark):
     import sentencepiece
 
