@@ -1,20 +1,18 @@
 """Copies of images by local descriptors: cropped or edited copies share classes.
 
 Grey images become key points (Harris corners at two scales), each with the direction of its
-intensity centroid and 256 binary brightness tests turned into that direction. Eight 32-bit parts
+intensity centroid and 320 binary brightness tests turned into that direction. Eight 40-bit parts
 of a descriptor are keys of eight tables; two key points meet if they agree on a part and differ in
 at most `max_bits` of all tests. Two images are linked if, for one turn, scale and shift
 (geometric consensus), at least `votes` key points of either image, and `share` of those of the
-image that has fewer, agree within `max_bits`, two of them by meeting in a table. Images with equal pixels collapse first.
+image that has fewer, agree within `max_bits`, one of them by meeting in a table. Images with equal
+pixels collapse first.
 
-* wave 1 proposes for each image the entry head that it shares most entries with, verifies and
-  contracts what is linked;
-* wave 2 lets every two key points of different components meet that share a table entry, except
-  where both are the most common ones of their images: as a link needs two meetings, another one
-  shows it. What meets is proposed and verified.
-
-So each link that joins two classes is found, whatever else stands in an entry, while a group of n
-copies costs about n proposals. The classes are the connected components of the links.
+* A few rounds propose for each image one image of another component, the one that it shares most
+  entries with among the two that stand for an entry in this round; links contract components.
+* At the end every two key points of different components that meet propose their images, so each
+  link that joins two classes is found, whatever else stands in an entry, while a group of n copies
+  costs about n proposals in each round. The classes are the connected components of the links.
 
 An image that is null, damaged or smaller than 24 pixels on a side has no key points and is linked
 only with equal pixels (null with nothing). Repeated rows share a class; an id may stand on
@@ -33,7 +31,7 @@ from pyspark.sql import types as T
 from . import common as C
 from .components import components
 
-RADIUS, TESTS, PARTS, MARGIN, STACK = 24, 256, 8, 8, 32
+RADIUS, TESTS, PARTS, MARGIN, STACK, ROUNDS = 28, 320, 8, 8, 32, 3
 _RNG = np.random.Generator(np.random.PCG64(5))
 PAIRS = np.clip(_RNG.normal(0, RADIUS / 2, (TESTS, 4)), -RADIUS + 1, RADIUS - 1)
 POINT = np.dtype([("x", "<f4"), ("y", "<f4"), ("size", "<f4"), ("angle", "<f4"), ("bits", "<u8", (TESTS // 64,))])
@@ -47,7 +45,7 @@ def _box(img: np.ndarray, r: int) -> np.ndarray:
 
 
 def key_points(img: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(image, x, y, angle, bits as 4 x uint64) of corners of a stack of equal-sized grey images."""
+    """(image, x, y, angle, bits as 5 x uint64) of corners of a stack of equal-sized grey images."""
     img = img.astype(np.float64)
     gy, gx = np.gradient(img, axis=(1, 2))
     xx, yy, xy = _box(gx * gx, 2), _box(gy * gy, 2), _box(gx * gy, 2)
@@ -131,21 +129,27 @@ def descriptors(images: DataFrame) -> DataFrame:
     return images.select("img", F.col("width").cast("int"), F.col("height").cast("int"), "pixels").mapInArrow(run, "img long, n long, points binary")
 
 
+def _parts(bits: np.ndarray) -> np.ndarray:
+    """The parts of each descriptor as numbers."""
+    raw = np.ascontiguousarray(bits).view(np.uint8).reshape(len(bits), PARTS, TESTS // 8 // PARTS).astype(np.int64)
+    return (raw << (8 * np.arange(raw.shape[2]))).sum(2)
+
+
+BITS = [f"b{k}" for k in range(TESTS // 64)]
+
+
 def _entries(points: DataFrame) -> DataFrame:
-    """(key, img, pt, b0..b3): one row for each table in which a key point stands."""
-    names = ["key", "img", "pt", "b0", "b1", "b2", "b3"]
+    """(key, img, b0..): one row for each table in which a key point stands."""
 
     def run(batches):
         for batch in batches:
             img, n = batch.column(0).to_numpy(), batch.column(1).to_numpy()
             bits = np.frombuffer(b"".join(batch.column(2).to_pylist()), POINT)["bits"]
-            words = np.ascontiguousarray(bits).view("<u4").astype(np.int64)
-            pt = C.ragged_index(np.zeros(len(n), np.int64), n)
-            key = words + (np.arange(PARTS) << 32)
-            wide = [np.repeat(x, PARTS) for x in (np.repeat(img, n), pt, *np.ascontiguousarray(bits).view("<i8").T)]
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (key.ravel(), *wide)], names=names)
+            key = _parts(bits) + (np.arange(PARTS) << 40)
+            wide = [np.repeat(x, PARTS) for x in (np.repeat(img, n), *np.ascontiguousarray(bits).view("<i8").T)]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (key.ravel(), *wide)], names=["key", "img", *BITS])
 
-    return points.mapInArrow(run, "key long, img long, pt long, b0 long, b1 long, b2 long, b3 long")
+    return points.mapInArrow(run, "key long, img long, " + ", ".join(f"{b} long" for b in BITS))
 
 
 def _agree(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, max_bits: int, votes: int, share: float) -> np.ndarray:
@@ -157,7 +161,7 @@ def _agree(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, max_bit
     j = np.repeat(np.cumsum(nb) - nb, combos) + at % np.maximum(nb, 1)[pair]
     apart = a["bits"][i] ^ b["bits"][j]
     near = np.flatnonzero(np.bitwise_count(apart).sum(1) <= max_bits)
-    met = (np.ascontiguousarray(apart[near]).view("<u4") == 0).any(1)
+    met = (_parts(apart[near]) == 0).any(1)
     pair, i, j = pair[near], i[near], j[near]
     p, q = a[i], b[j]
     turn = np.floor(np.mod(q["angle"] - p["angle"], 2 * np.pi) / (np.pi / 6) + 0.5).astype(np.int64) % 12
@@ -173,7 +177,7 @@ def _agree(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, max_bit
             _, head, cell = np.unique(cell // [1, 2, 2], axis=0, return_index=True, return_inverse=True)
             cell = cell.ravel()
             few = np.full(len(head), True)
-            for keep, least in ((np.ones(len(pair), bool), enough[pair[head]]), (met, 2)):
+            for keep, least in ((np.ones(len(pair), bool), enough[pair[head]]), (met, 1)):
                 for end in (i, j):
                     one = np.unique(np.stack([cell[keep], end[keep]], 1), axis=0)[:, 0]
                     few &= np.bincount(one, minlength=len(head)) >= least
@@ -196,10 +200,8 @@ def _verify(pairs: DataFrame, points: DataFrame, max_bits: int, votes: int, shar
     return both.select("u", "v", "un", "up", "vn", "vp").mapInArrow(run, "u long, v long")
 
 
-def copy_classes(images: DataFrame, id_col: str = "id", max_bits: int = 32, votes: int = 4, share: float = 0.15) -> DataFrame:
+def copy_classes(images: DataFrame, id_col: str = "id", max_bits: int = 40, votes: int = 4, share: float = 0.15) -> DataFrame:
     """id, class_id (least id of the class), n_points, n_links (verified ones, as many as connect the classes) of every image."""
-    if votes < 2:
-        raise ValueError("votes must be 2 or more")
     scratch = C.Scratch(images.sparkSession, "media")
     images = C.narrow(images, id_col, "width", "height", "pixels").withColumnRenamed(id_col, "id")
     images = images.withColumn("digest", F.when(F.col("pixels").isNotNull(), F.sha2(F.concat_ws(":", "width", "height", F.hex("pixels")), 256)))
@@ -213,34 +215,34 @@ def copy_classes(images: DataFrame, id_col: str = "id", max_bits: int = 32, vote
     else:
         heads = images.join(same.select(F.col("img").alias("id"), "img"), "id")
     points = scratch.save(descriptors(heads.select("img", "width", "height", "pixels")), "points")
-    keys = _entries(points).select("key")
-    several = scratch.save(keys.groupBy("key").agg(F.count("*").alias("many")).where("many > 1"), "keys")
-    entries = _entries(points).join(several, "key")
-    common = entries.groupBy("img", "pt").agg(F.max("many").alias("many")).groupBy("img").agg(F.max_by("pt", F.struct("many", "pt")).alias("hot"))
-    entries = scratch.save(entries.drop("many"), "entries")
-
-    # wave 1
-    centre = entries.groupBy("key").agg(F.min("img").alias("centre"))
-    votes_for = entries.select("key", "img").join(centre, "key").where("img <> centre").groupBy("img", "centre").agg(F.count("*").alias("shared"))
-    best = votes_for.groupBy("img").agg(F.max_by("centre", F.struct("shared", -F.col("centre"))).alias("u")).select("u", F.col("img").alias("v"))
-    first = scratch.save(_verify(best, points, max_bits, votes, share), "links")
-    labels = scratch.save(components(first, scratch).withColumnRenamed("node", "img"), "labels")
-
-    # wave 2
-    listed = entries.join(labels, "img", "left").join(common, "img").withColumn("component", F.coalesce("component", "img")).withColumn("probe", F.col("pt") != F.col("hot"))
-    listed = scratch.save(listed.select("key", "img", "component", "probe", "b0", "b1", "b2", "b3"), "listed")
-    lead = listed.groupBy("key", "component").agg(F.count("*").alias("many")).groupBy("key").agg(
+    several = scratch.save(_entries(points).groupBy("key").agg(F.min("img").alias("a"), F.max("img").alias("b")).where("a <> b").select("key"), "keys")
+    entries = scratch.save(_entries(points).join(several, "key"), "entries")
+    scratch.drop(several)
+    nobody = images.sparkSession.createDataFrame([], "u long, v long")
+    links, labels = nobody, nobody.toDF("img", "component")
+    for turn in range(ROUNDS):
+        placed = entries.select("key", "img").join(labels, "img", "left").withColumn("component", F.coalesce("component", "img"))
+        drawn = F.struct(F.xxhash64("component", F.lit(turn)).alias("draw"), "component", "img")
+        ends = placed.groupBy("key").agg(F.min(drawn).alias("lo"), F.max(drawn).alias("hi")).where("lo.component <> hi.component")
+        other = placed.join(ends, "key").select("img", F.when(F.col("component") != F.col("lo.component"), F.col("lo.img")).otherwise(F.col("hi.img")).alias("other"))
+        best = other.groupBy("img", "other").agg(F.count("*").alias("shared")).groupBy("img").agg(F.max_by("other", F.struct("shared", "other")).alias("other"))
+        best = best.select(F.least("img", "other").alias("u"), F.greatest("img", "other").alias("v")).distinct()
+        found = scratch.save(_verify(best, points, max_bits, votes, share), "links")
+        if not found.limit(1).count():
+            break
+        links = links.union(found)
+        labels = scratch.save(components(links, scratch).withColumnRenamed("node", "img"), "labels")
+
+    listed = entries.join(labels, "img", "left").withColumn("component", F.coalesce("component", "img"))
+    mixed = listed.groupBy("key", "component").agg(F.count("*").alias("many")).groupBy("key").agg(
         F.max_by("component", F.struct("many", "component")).alias("lead"), F.count("*").alias("several")
-    ).where("several > 1").drop("several")
-    listed = listed.join(lead, "key").withColumn("minor", F.col("component") != F.col("lead"))
-    side = lambda s: listed.select("key", *[F.col(c).alias(s + c) for c in ("img", "component", "probe", "minor", "b0", "b1", "b2", "b3")])
-    apart = sum(F.bit_count(F.col(f"ab{k}").bitwiseXOR(F.col(f"bb{k}"))) for k in range(TESTS // 64))
-    meet = (F.col("acomponent") != F.col("bcomponent")) & (apart <= max_bits)
-    met = side("a").where("aprobe and aminor").join(side("b"), "key").where(meet)
-    met = met.unionByName(side("a").where("aprobe and not aminor").join(side("b").where("bminor"), "key").where(meet))
+    )
+    listed = listed.join(mixed.where("several > 1").select("key", "lead"), "key").withColumn("minor", F.col("component") != F.col("lead"))
+    side = lambda s: listed.select("key", *[F.col(c).alias(s + c) for c in ("img", "component", "minor", *BITS)])
+    apart = sum(F.bit_count(F.col("a" + b).bitwiseXOR(F.col("b" + b))) for b in BITS)
+    met = side("a").where("aminor").join(side("b"), "key").where((F.col("acomponent") != F.col("bcomponent")) & (apart <= max_bits))
     pairs = scratch.save(met.select(F.least("aimg", "bimg").alias("u"), F.greatest("aimg", "bimg").alias("v")).distinct(), "met")
-    second = scratch.save(_verify(pairs, points, max_bits, votes, share), "links")
-    links = first.union(second)
+    links = links.union(scratch.save(_verify(pairs, points, max_bits, votes, share), "links"))
     labels = components(links, scratch)
 
     degree = links.select(F.explode(F.array("u", "v")).alias("img")).groupBy("img").agg(F.count("*").alias("n_links"))

@@ -471,7 +471,7 @@ def test_media_links_equal_brute_force(spark):
     for a in range(len(rows)):
         for b in range(a + 1, len(rows)):
             n = [np.array([len(packed[k])]) for k in (a, b)]
-            if media._agree(packed[a], packed[b], *n, 32, 4, 0.15)[0]:
+            if media._agree(packed[a], packed[b], *n, 40, 4, 0.15)[0]:
                 low, high = sorted((label[a], label[b]))
                 label = [low if x == high else x for x in label]
     assert [got[k] for k in range(len(rows))] == label
