@@ -61,7 +61,8 @@ class Scratch:
 def text_column(batch: pa.RecordBatch, name: str) -> pa.Array:
     """A string column with 64-bit offsets; null is the empty text."""
     col = batch.column(batch.schema.get_field_index(name))
-    return col.cast(pa.large_string()).fill_null("")
+    col = col.cast(pa.large_string())
+    return col.fill_null("") if col.null_count else col
 
 
 def raw_utf8(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
