@@ -17,6 +17,8 @@ def scratch_root(spark: SparkSession) -> str:
     """The shared folder the cluster names; a local one only where none is set (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         root = "file:///tmp/checkpoints"
     return root.rstrip("/")
 

@@ -16,6 +16,7 @@ list but its windows still mark words; repeated item ids count once; repeated do
 from __future__ import annotations
 
 import hashlib
+import itertools
 
 import numpy as np
 import pyarrow as pa
@@ -169,15 +170,15 @@ def find_overlaps(
     docs = C.narrow(docs, id_col, "text")
     kind_id = docs.schema[id_col].dataType.simpleString()
     kind_item = benchmark.schema[item_col].dataType.simpleString()
-    blocks = [Windows(x, window) for x in _blocks(benchmark, item_col, block_chars)] or [Windows([], window)]
-    several = len(blocks) > 1
-    found = [_one_block(docs, w, id_col, kind_id, kind_item, several) for w in blocks]
-    if several:
-        rows = None
-        for k, one in enumerate(found):
-            one = one.groupBy("id", "digest").agg(
-                *[F.first(c).alias(c) for c in ("n_words", "items", "spans")], F.count("*").alias("copies")
-            ).withColumn("block", F.lit(k))
+    blocks = _blocks(benchmark, item_col, block_chars)
+    ahead = list(itertools.islice(blocks, 2))
+    if len(ahead) > 1:
+        # one block after the other: the driver and a plan hold the windows of a single one
+        scratch, rows = C.Scratch(docs.sparkSession, "benchmark-blocks"), None
+        for items in itertools.chain(ahead, blocks):
+            one = _one_block(docs, Windows(items, window), id_col, kind_id, kind_item, True)
+            one = one.groupBy("id", "digest").agg(*[F.first(c).alias(c) for c in ("n_words", "items", "spans")], F.count("*").alias("copies"))
+            one = scratch.save(one, "block")
             rows = one if rows is None else rows.unionByName(one)
         rows = rows.groupBy("id", "digest").agg(
             F.first("n_words").alias("n_words"),
@@ -194,7 +195,7 @@ def find_overlaps(
             "n_hit", F.expr("aggregate(spans, 0L, (a, s) -> a + s.last - s.first + 1)")
         ).withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies"))))
     else:
-        out = found[0]
+        out = _one_block(docs, Windows(ahead[0] if ahead else [], window), id_col, kind_id, kind_item, False)
     return out.select(F.col("id").alias(id_col), "n_words", "n_hit", "items", "spans")
 
 

@@ -163,5 +163,5 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], id_col: str =
 
 
 def held_out(id_col: str = "doc_id") -> Column:
-    """Rows that training never sees: crc32 of the id as text leaves 2 modulo 4."""
-    return F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(4)) == 2
+    """Rows that training never sees: crc32 of the id as text leaves 2 modulo 4 (null id: not held out)."""
+    return F.coalesce(F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))

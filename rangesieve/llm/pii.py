@@ -264,8 +264,11 @@ def _score_sql(model: dict, kind: str) -> str:
 
 
 # --------------------------------------------------------------------------- the operator
-def find_pii(docs: DataFrame, model: dict | None = None, text_col: str = "text") -> DataFrame:
-    """docs with the column pii: array of (start, rank, kind, end), sorted; ranks follow KINDS."""
+def find_pii(docs: DataFrame, model: dict | None = None, text_col: str = "text", out_col: str = "pii") -> DataFrame:
+    """docs with the column out_col: array of (start, rank, kind, end), sorted; ranks follow KINDS.
+
+    A column of docs that has that name already gives way. Null and empty texts have no spans.
+    """
     model = model or train(docs.sparkSession)
     kept = docs.columns
     # the helper columns live in a struct of their own names, so no column of docs can clash
@@ -295,7 +298,7 @@ def find_pii(docs: DataFrame, model: dict | None = None, text_col: str = "text")
         ).drop(f"c_{kind}")
         more.append(f"s_{kind}")
     df = df.withColumn("pii", F.array_sort(F.concat("base", *more)))
-    return df.select(*[F.col(f"__row.`{c}`").alias(c) for c in kept], "pii")
+    return df.select(*[F.col(f"__row.`{c}`").alias(c) for c in kept if c != out_col], F.col("pii").alias(out_col))
 
 
 def joined(spans: Column) -> Column:
@@ -309,14 +312,15 @@ def base_spans(spans: Column) -> Column:
 
 def redact(docs: DataFrame, model: dict | None = None, text_col: str = "text") -> DataFrame:
     """docs with every found span of the text replaced by its kind in brackets; overlapping spans become one."""
-    done = find_pii(docs, model, text_col)
+    spans = "__found_spans"
+    done = find_pii(docs, model, text_col, spans)
     text = f"`{text_col}`"
     out = F.expr(
-        f"""case when size(pii) = 0 then {text} else
-        aggregate(pii, named_struct('at', 0, 'out', ''), (acc, s) -> case
+        f"""case when size({spans}) = 0 then {text} else
+        aggregate({spans}, named_struct('at', 0, 'out', ''), (acc, s) -> case
             when s.start >= acc.at then named_struct('at', s.end, 'out',
                  concat(acc.out, substring({text}, acc.at + 1, s.start - acc.at), '[', upper(s.kind), ']'))
             else named_struct('at', greatest(acc.at, s.end), 'out', acc.out) end,
           acc -> concat(acc.out, substring({text}, acc.at + 1))) end"""
     )
-    return done.withColumn(text_col, out).drop("pii")
+    return done.withColumn(text_col, out).drop(spans)

@@ -479,6 +479,21 @@ def test_media_links_equal_brute_force(spark):
     assert sum(label[k] == truth[k] for k in range(60, len(rows))) >= 54 and label[:60] == list(range(60))
 
 
+def test_redact_clashing_columns(spark):
+    df = spark.createDataFrame([(1, "mail a@b.co now", "own", 3), (2, None, "own", 4)], "doc_id long, text string, pii string, safe int")
+    got = {r["doc_id"]: r for r in pii.redact(df).collect()}
+    assert got[1]["text"] == "mail [EMAIL] now" and got[2]["text"] is None and got[1]["pii"] == "own" and got[2]["safe"] == 4
+
+
+def test_stage_without_n_chars_and_empty(spark):
+    import corpus_pipeline
+
+    df = spark.createDataFrame([(1, "mail a@b.co now")], DOC)
+    assert corpus_pipeline.redact_pii(spark, df, SF).first()["text"] == "mail [EMAIL] now"
+    empty = spark.createDataFrame([], DOC)
+    assert all(stage(spark, empty, SF).count() == 0 for _, stage in corpus_pipeline.STAGES[1:])
+
+
 def test_media_odd_tables(spark):
     assert media.copy_classes(spark.createDataFrame([], "id long, width int, height int, pixels binary")).count() == 0
     rng = np.random.default_rng(5)
