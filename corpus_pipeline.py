@@ -1,7 +1,8 @@
 """Corpus pipeline: toxicity, near-duplicates, decontamination, personal data, tokens.
 
 Every stage takes (spark, docs, sf_dir) and works on all rows its predecessor kept; all but the
-last return the columns of documents. run() writes each stage as Parquet in the shared scratch
+last return the columns of documents. Null ids and ids on several texts are no trouble: every stage
+judges a row by its own text. Null, empty and blank texts pass all stages unchanged (tokens: none). run() writes each stage as Parquet in the shared scratch
 folder and reads it again, so a lost executor costs part of one stage.
 """
 
@@ -30,9 +31,11 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def redact_pii(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Replaces personal data in the texts; n_chars follows."""
+    """Replaces personal data in the texts; n_chars, where there is such a column, follows (null text: null)."""
     out = pii.redact(docs)
-    return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(docs.columns)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return out.select(docs.columns)
 
 
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -54,6 +54,16 @@ def slot_rows(df: DataFrame, *keep: str) -> DataFrame:
     return df.select(*keep, F.posexplode("slots").alias("lane", "slot"))
 
 
+def word_slots(spec: FilterSpec, word: Column) -> Column:
+    """The slots of a record that is one long: the same as sampled_slots with its bits, as one small
+    expression however many bits are sampled (hundreds of terms would overgrow generated code)."""
+    lanes = F.array(*[F.array(*[F.lit(p) for p in reversed(places)]) for places in spec.positions()])
+    bit = lambda w, p: F.call_function("shiftrightunsigned", w, p).bitwiseAND(F.lit(1).cast("long"))
+    slots = lambda w: F.transform(lanes, lambda lane: F.aggregate(lane, F.lit(0).cast("long"), lambda acc, p: acc * 2 + bit(w, p)))
+    # a variable, so the word is made once for a record
+    return F.transform(F.array(word), slots)[0]
+
+
 def hamming(a: Column, b: Column, bits: int) -> Column:
     """Relative Hamming distance of two longs."""
     return F.bit_count(a.bitwiseXOR(b)) / F.lit(float(bits))

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.tables import committed
+
 PAIR_LIMIT = 20_000
 
 
@@ -85,10 +87,12 @@ def exact_motifs(df: DataFrame, id_col: str, dist, radius: float, rounds: int =
     label = df.select(F.col(id_col).alias("b"), F.col(id_col).alias("m"))
     for _ in range(rounds):
         nxt = both.join(label, "b").groupBy(F.col("a")).agg(F.min("m").alias("m")).select(F.col("a").alias("b"), "m")
-        nxt = nxt.checkpoint() if df.sparkSession.sparkContext.getCheckpointDir() else nxt.cache()
+        nxt = committed(nxt, "exact-motifs")
         if nxt.alias("n").join(label.alias("o"), "b").where("n.m <> o.m").limit(1).count() == 0:
             break
         label = nxt
+    else:
+        raise RuntimeError(f"the motif graph did not settle in {rounds} rounds")
     edges = pairs.join(label.withColumnRenamed("b", "a"), "a").groupBy("m").agg(F.count("*").alias("edges"))
     sizes = label.groupBy("m").agg(F.count("*").alias("size"))
     cliques = sizes.join(edges, "m", "left").where("size * (size - 1) / 2 = coalesce(edges, 0)")

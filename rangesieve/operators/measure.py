@@ -2,8 +2,7 @@
 
 from __future__ import annotations
 
-from itertools import permutations
-
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -15,13 +14,51 @@ def confusion(assigned: DataFrame, truth: DataFrame) -> DataFrame:
 
 def best_matching(table: DataFrame, n_sets: int) -> dict[int, int]:
     """One-to-one names of found sets that agree most with the truth; the table has n_sets squared rows."""
-    n = {(r["set_id"], r["true_set"]): r["n"] for r in table.collect()}
-    best = max(permutations(range(n_sets)), key=lambda p: (sum(n.get((j, p[j]), 0) for j in range(n_sets)), [-x for x in p]))
-    return dict(enumerate(best))
+    gain = np.zeros((n_sets, n_sets), np.int64)
+    for r in table.collect():
+        if 0 <= r["set_id"] < n_sets and 0 <= r["true_set"] < n_sets:
+            gain[r["set_id"], r["true_set"]] += r["n"]
+    return assign(gain)
+
+
+def assign(gain: np.ndarray) -> dict[int, int]:
+    """Row -> column of an assignment of greatest sum, by shortest augmenting paths (cubic in the rows)."""
+    n = len(gain)
+    cost = gain.max(initial=0) - gain.astype(np.float64)
+    row_price, col_price = np.zeros(n), np.zeros(n)
+    owner = np.full(n, -1)
+    for start in range(n):
+        reach, via, done = np.full(n, np.inf), np.full(n, -1), np.zeros(n, bool)
+        row, col, far = start, -1, 0.0
+        while True:
+            step = far + cost[row] - row_price[row] - col_price
+            better = ~done & (step < reach)
+            reach[better], via[better] = step[better], col
+            col = int(np.where(done, np.inf, reach).argmin())
+            far, done[col] = reach[col], True
+            if owner[col] < 0:
+                break
+            row = owner[col]
+        closed = np.flatnonzero(done & (owner >= 0))
+        row_price[start] += far
+        row_price[owner[closed]] += far - reach[closed]
+        col_price[closed] -= far - reach[closed]
+        while True:
+            before = via[col]
+            owner[col] = start if before < 0 else owner[before]
+            if before < 0:
+                break
+            col = before
+    return {int(r): c for c, r in enumerate(owner)}
 
 
 def per_set_errors(table: DataFrame, n_sets: int, match: dict[int, int] | None = None, base: str = "all") -> DataFrame:
-    """set_id (true name), n_true, n_found, fp, fn, fpr, fnr; rates over all records or over the set."""
+    """set_id (true name), n_true, n_found, fp, fn, fpr, fnr.
+
+    base "all": both rates over all records, so their sums over the sets are the shares of misplaced
+    records and equal each other (the published totals do, up to rounding). base "set": fpr over
+    the records of other sets, fnr over those of the set.
+    """
     if match:
         table = table.withColumn("set_id", F.create_map(*[F.lit(x) for p in match.items() for x in p])[F.col("set_id")])
     sets = table.sparkSession.range(n_sets).select(F.col("id").cast("int").alias("j"))

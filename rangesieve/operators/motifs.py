@@ -7,6 +7,7 @@ record travel), batched (driver rounds over batches, each scored against the sta
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -28,6 +29,19 @@ def score(slots: DataFrame, state: DataFrame, n_sets: int) -> DataFrame:
     return rows.groupBy("record_id").agg(*[F.sum(bit(j)).cast("int").alias(f"h{j}") for j in range(n_sets)])
 
 
+GATHER_LIMIT = 4096
+
+
+def score_known(slots: DataFrame, known: list[tuple[int, list[int]]], n_sets: int) -> DataFrame:
+    """The same for few exemplars (set_id, slots): every record is scored where it stands, without a shuffle."""
+    cols = []
+    for j in range(n_sets):
+        own = [s for i, s in known if i == j]
+        hits = [F.col("slots")[q].isin(sorted({s[q] for s in own})).cast("int") for q in range(len(own[0]))] if own else [F.lit(0)]
+        cols.append(reduce(lambda a, b: a + b, hits).alias(f"h{j}"))
+    return slots.select("record_id", *cols)
+
+
 def score_rows(slots: DataFrame, state: DataFrame, n_sets: int) -> DataFrame:
     """(record_id, set_id, hits) with a shuffle on (record, set): the reduction for many sets."""
     rows = slot_rows(slots, "record_id").join(state, ["lane", "slot"])
@@ -67,8 +81,14 @@ def pick_winner(scores: DataFrame, spec: FilterSpec) -> DataFrame:
 
 
 def frozen(slots: DataFrame, exemplars: DataFrame, spec: FilterSpec) -> DataFrame:
-    """Assignment to known sets: exemplars (set_id, slots) are marked, nothing else ever is."""
-    return pick_winner(score(slots, membership_state(exemplars), spec.n_sets), spec)
+    """Assignment to known sets: exemplars (set_id, slots) are marked, nothing else ever is.
+
+    Up to GATHER_LIMIT slots of exemplars become constants of the plan; more are joined as a table.
+    """
+    most = GATHER_LIMIT // spec.k
+    known = [(r["set_id"], list(r["slots"])) for r in exemplars.limit(most + 1).collect()]
+    scores = score_known(slots, known, spec.n_sets) if len(known) <= most else score(slots, membership_state(exemplars), spec.n_sets)
+    return pick_winner(scores, spec)
 
 
 def mark_delta(assigned: DataFrame, slots: DataFrame) -> DataFrame:
@@ -135,15 +155,16 @@ def sequential(slots: DataFrame, spec: FilterSpec, order: str = "record_id", exe
     """Strict record order, optionally after marking exemplars: record_id, set_id, hits, opened, tied, forced."""
     first = [(r["set_id"], list(r["slots"])) for r in exemplars.collect()] if exemplars is not None else []
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+    def run(frames):
         kernel = Kernel(spec)
         kernel.seed(first)
-        pdf = pdf.sort_values("o", kind="stable")
-        out = [(rid, *kernel.step(rid, np.asarray(s))) for rid, s in zip(pdf["record_id"], pdf["slots"])]
-        return pd.DataFrame(out, columns=["record_id", "set_id", "hits", "opened", "tied", "forced"])
+        for pdf in frames:
+            out = [(rid, *kernel.step(rid, np.asarray(s))) for rid, s in zip(pdf["record_id"], pdf["slots"])]
+            yield pd.DataFrame(out, columns=["record_id", "set_id", "hits", "opened", "tied", "forced"])
 
-    rows = slots.select("record_id", F.col(order).alias("o"), "slots", F.lit(0).alias("all"))
-    return rows.groupBy("all").applyInPandas(run, ASSIGNED)
+    # the order is the method, so one task runs; records stream through it and are sorted on disk
+    rows = slots.select("record_id", F.col(order).alias("o"), "slots").repartition(1).sortWithinPartitions("o", "record_id")
+    return rows.mapInPandas(run, ASSIGNED)
 
 
 def batched(
@@ -163,13 +184,14 @@ def batched(
     edges = list(zip([None, *bounds], [*bounds, None]))
     state = membership_state(exemplars) if exemplars is not None else base.sparkSession.createDataFrame([], "lane int, slot long, members long")
     opened = spec.n_sets if exemplars is not None else 0
-    done = None
+    done = []
     if warmup_rows:
         stop = base.approxQuantile("o", [min(1.0, warmup_rows / max(1, n))], 0.0)[0]
         warm = sequential(base.where(F.col("o") <= stop), spec, "o", exemplars)
-        done = committed(warm, "motif-warm")
-        state = committed(merge_states(state, mark_delta(done, base)), "motif-state")
-        opened = max(opened, (done.agg(F.max("set_id")).first()[0] or 0) + 1)
+        warm = committed(warm, "motif-warm")
+        done.append(warm)
+        state = committed(merge_states(state, mark_delta(warm, base)), "motif-state")
+        opened = max(opened, (warm.agg(F.max("set_id")).first()[0] or 0) + 1)
         base = base.where(F.col("o") > stop)
     for low, high in edges:
         part = base
@@ -194,9 +216,8 @@ def batched(
             here = part.alias("p").join(heads.select("slots", F.col("record_id").alias("head")), "slots").join(
                 here.withColumnRenamed("record_id", "head"), "head"
             ).select("record_id", "set_id", "hits", (F.col("opened") & (F.col("record_id") == F.col("head"))).alias("opened"), "tied", "forced")
-        done = here if done is None else done.unionByName(here)
-        done = committed(done, "motif-done")
-    return done
+        done.append(committed(here, "motif-done"))
+    return reduce(DataFrame.unionByName, done)
 
 
 def farthest_exemplars(rows: list[tuple[int, list[int]]], n_sets: int) -> list[tuple[int, list[int]]]:

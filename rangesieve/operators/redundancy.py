@@ -46,9 +46,9 @@ def near_dedup_window(df: DataFrame, id_col: str, order: str, need: int) -> Data
     return rows.groupBy(id_col).agg(F.sum("hit").cast("int").alias("hits")).withColumn("redundant", F.col("hits") >= need)
 
 
-def near_dedup_if_new(rows: list[tuple], need: int) -> list[tuple]:
+def near_dedup_if_new(rows: list[tuple], need: int, marked: set | None = None) -> list[tuple]:
     """Serial variant whose redundant records mark nothing: (id, slots) in order -> (id, hits, redundant)."""
-    marked: set = set()
+    marked = set() if marked is None else marked
     out = []
     for rid, slots in rows:
         hits = sum((q, s) in marked for q, s in enumerate(slots))
@@ -59,16 +59,18 @@ def near_dedup_if_new(rows: list[tuple], need: int) -> list[tuple]:
 
 
 def if_new_frame(df: DataFrame, id_col: str, order: str, need: int) -> DataFrame:
-    """Order-dependent variant in one ordered task per group column `part` (one value: strictly serial)."""
+    """Order-dependent variant: records stream in order through one task, whose memory is the marks."""
 
-    def run(pdf):
+    def run(frames):
         import pandas as pd
 
-        pdf = pdf.sort_values(order)
-        return pd.DataFrame(near_dedup_if_new(list(zip(pdf[id_col], pdf["slots"])), need), columns=[id_col, "hits", "redundant"])
+        marked: set = set()
+        for pdf in frames:
+            yield pd.DataFrame(near_dedup_if_new(list(zip(pdf[id_col], pdf["slots"])), need, marked), columns=[id_col, "hits", "redundant"])
 
     kind = df.schema[id_col].dataType.simpleString()
-    return df.withColumn("part", F.lit(0)).groupBy("part").applyInPandas(run, f"{id_col} {kind}, hits int, redundant boolean")
+    rows = df.select(F.col(id_col), F.col(order).alias("o"), "slots").repartition(1).sortWithinPartitions("o")
+    return rows.mapInPandas(run, f"{id_col} {kind}, hits int, redundant boolean")
 
 
 def bloom_dedup(df: DataFrame, id_col: str, key: Column, order: str, m: int, k: int, seed: int = 0) -> DataFrame:

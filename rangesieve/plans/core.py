@@ -60,11 +60,22 @@ EMB_BIT = lambda p: f"embedding[{p + 1}] > 0"
 EMB_LANES = lanes_sql("l", "embeddings", "vec_id, label", EMB, EMB_BIT)
 
 
+# near vectors differ in few signs: lanes that expect more hits than needed at a tenth of the bits
+NEAR_EMB = FilterSpec(k=32, slot_bits=20, record_bits=64, threshold=3)
+NEAR_EMB.advise(0.1, 0.5)
+NEAR_BITS = 6
+NEAR_EMB_LANES = lanes_sql("l", "embeddings", "vec_id, label", NEAR_EMB, EMB_BIT)
+
+
 def emb_slots(spark, d, spec=EMB):
+    if spec.k * spec.slot_bits > 256:
+        words = emb_bits(spark, d, "label")
+        return words.select("vec_id", "label", H.word_slots(spec, F.col("b")).alias("slots"))
     return load(spark, d, "embeddings").select("vec_id", "label", H.sampled_slots(spec, H.vector_bit("embedding")).alias("slots"))
 
 
-DOC = FilterSpec(k=8, slot_bits=12, record_bits=H.SKETCH_BITS, threshold=4)
+DOC = FilterSpec(k=32, slot_bits=20, record_bits=H.SKETCH_BITS, threshold=3)
+DOC.advise(0.1, 0.5)
 SKETCH_SQL = (
     "w AS (SELECT doc_id, unnest(string_split_regex(lower(text), '[ \\n]+')) AS w FROM documents), "
     f"h AS (SELECT doc_id, {md5_sql('w')} AS h FROM w WHERE w <> ''), "
@@ -79,7 +90,7 @@ def doc_sketches(spark, d):
 
 
 def doc_slots(spark, d, spec=DOC):
-    return doc_sketches(spark, d).select("doc_id", "sketch", H.sampled_slots(spec, H.long_bit("sketch")).alias("slots"))
+    return doc_sketches(spark, d).select("doc_id", "sketch", H.word_slots(spec, F.col("sketch")).alias("slots"))
 
 
 def dedup_sql(lanes: str, rid: str, need: int, pre: str = "") -> str:
@@ -281,19 +292,19 @@ def q_state_roundtrip(spark, d):
 
 
 # --------------------------------------------------------------------------- one-set redundancy
-@query(dedup_sql(EMB_LANES, "vec_id", 4))
+@query(dedup_sql(NEAR_EMB_LANES, "vec_id", NEAR_EMB.need))
 def q_near_dedup_embeddings(spark, d):
-    return R.near_dedup(emb_slots(spark, d), "vec_id", "vec_id", 4)
+    return R.near_dedup(emb_slots(spark, d, NEAR_EMB), "vec_id", "vec_id", NEAR_EMB.need)
 
 
-@query(dedup_sql(DOC_LANES, "doc_id", 4, SKETCH_SQL + ", "))
+@query(dedup_sql(DOC_LANES, "doc_id", DOC.need, SKETCH_SQL + ", "))
 def q_near_dedup_docs(spark, d):
-    return R.near_dedup(doc_slots(spark, d), "doc_id", "doc_id", 4)
+    return R.near_dedup(doc_slots(spark, d), "doc_id", "doc_id", DOC.need)
 
 
-@query(dedup_sql(DOC_LANES, "doc_id", 8, SKETCH_SQL + ", "))
+@query(dedup_sql(DOC_LANES, "doc_id", DOC.k, SKETCH_SQL + ", "))
 def q_near_dedup_strict(spark, d):
-    return R.near_dedup(doc_slots(spark, d), "doc_id", "doc_id", 8)
+    return R.near_dedup(doc_slots(spark, d), "doc_id", "doc_id", DOC.k)
 
 
 @query(dedup_sql(EMB_LANES, "vec_id", 4))
@@ -306,21 +317,21 @@ def q_near_dedup_if_new(spark, d):
     return R.if_new_frame(emb_slots(spark, d), "vec_id", "vec_id", 4)
 
 
-@query(f"SELECT count(*) AS survivors FROM ({dedup_sql(DOC_LANES, 'doc_id', 4, SKETCH_SQL + ', ')}) WHERE NOT redundant")
+@query(f"SELECT count(*) AS survivors FROM ({dedup_sql(DOC_LANES, 'doc_id', DOC.need, SKETCH_SQL + ', ')}) WHERE NOT redundant")
 def q_docs_redundant(spark, d):
     return q_near_dedup_docs(spark, d).where("not redundant").agg(F.count("*").alias("survivors"))
 
 
-@query(f"SELECT quality, count(*) AS n FROM ({dedup_sql(DOC_LANES, 'doc_id', 4, SKETCH_SQL + ', ')}) JOIN labels USING (doc_id) WHERE NOT redundant GROUP BY quality")
+@query(f"SELECT quality, count(*) AS n FROM ({dedup_sql(DOC_LANES, 'doc_id', DOC.need, SKETCH_SQL + ', ')}) JOIN labels USING (doc_id) WHERE NOT redundant GROUP BY quality")
 def q_docs_quality_after_dedup(spark, d):
     kept = q_near_dedup_docs(spark, d).where("not redundant")
     return kept.join(load(spark, d, "labels"), "doc_id").groupBy("quality").agg(F.count("*").alias("n"))
 
 
-@query(f"SELECT doc_id FROM ({dedup_sql(DOC_LANES, 'doc_id', 4, SKETCH_SQL + ', ')}) WHERE NOT redundant")
+@query(f"SELECT doc_id FROM ({dedup_sql(DOC_LANES, 'doc_id', DOC.need, SKETCH_SQL + ', ')}) WHERE NOT redundant")
 def q_survivors(spark, d):
     docs = doc_slots(spark, d)
-    return R.survivors(docs.select("doc_id"), R.near_dedup(docs, "doc_id", "doc_id", 4), "doc_id")
+    return R.survivors(docs.select("doc_id"), R.near_dedup(docs, "doc_id", "doc_id", DOC.need), "doc_id")
 
 
 @query("SELECT * FROM (VALUES (0, 'v0', true), (1, 'v1', true), (2, 'v2', true), (3, 'v1', false), (4, 'v4', true), (5, 'v5', true)) t(pos, value, keep)")
@@ -382,14 +393,14 @@ def q_benchmark_leak(spark, d):
 def q_pages_redundant(spark, d):
     text = F.regexp_replace("html", "(?s)<script.*?</script>|<style.*?</style>|<[^>]*>", " ")
     pages = H.text_sketches(load(spark, d, "pages").select("page_id", text.alias("text")), "page_id").where("sketch is not null")
-    return R.near_dedup(pages.select("page_id", H.sampled_slots(DOC, H.long_bit("sketch")).alias("slots")), "page_id", "page_id", 4)
+    return R.near_dedup(pages.select("page_id", H.word_slots(DOC, F.col("sketch")).alias("slots")), "page_id", "page_id", DOC.need)
 
 
 @query()
 def q_turns_redundant(spark, d):
-    turns = load(spark, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("turn_id"), "text")
+    turns = load(spark, d, "conversations").select((F.col("conv_id") * (1 << 31) + F.col("turn")).alias("turn_id"), "text")
     sk = H.text_sketches(turns, "turn_id").where("sketch is not null")
-    return R.near_dedup(sk.select("turn_id", H.sampled_slots(DOC, H.long_bit("sketch")).alias("slots")), "turn_id", "turn_id", 4)
+    return R.near_dedup(sk.select("turn_id", H.word_slots(DOC, F.col("sketch")).alias("slots")), "turn_id", "turn_id", DOC.need)
 
 
 # --------------------------------------------------------------------------- range motifs
@@ -528,6 +539,21 @@ def q_per_set_errors(spark, d):
     return M.per_set_errors(M.confusion(a, rows), 4)
 
 
+RATES = "rr AS (SELECT set_id, n_true, n_found, fp, fn, round(fp / nullif(total - n_true, 0), 9) AS fpr, round(fn / nullif(n_true, 0), 9) AS fnr FROM e)"
+
+
+@query(A_SQL + ", " + errors_sql(4) + f", {RATES} SELECT * FROM rr")
+def q_per_set_rates(spark, d):
+    """Rates of each set over its own bases: false positives over the other sets' records, false negatives over its own."""
+    rows, a = _frozen(spark, d)
+    return M.per_set_errors(M.confusion(a, rows), 4, base="set")
+
+
+@query(A_SQL + ", " + errors_sql(4) + f", {RATES} SELECT {SUMMARY} FROM rr")
+def q_rate_summary(spark, d):
+    return M.error_summary(q_per_set_rates(spark, d))
+
+
 @query(A_SQL + ", " + errors_sql(4) + f" SELECT {SUMMARY} FROM r")
 def q_error_summary(spark, d):
     return M.error_summary(q_per_set_errors(spark, d))
@@ -598,21 +624,47 @@ for _name, (_plan, _ks, _bits) in FULL_RANGES.items():
     QUERIES[f"q_sweep_{_name}_full"] = lambda spark, d, p=_plan, ks=_ks, bits=_bits: _sweep(spark, d, p, [FilterSpec(k=k, slot_bits=b, n_sets=p.n_sets) for k in ks for b in bits])
 
 
-def marking_sweep(spark, d, plan, specs, seeding="exemplars"):
-    """Total errors when marking goes on after seeding with exemplars (or from a cold start)."""
-    out = []
-    for spec in specs:
-        rows = committed(_orders(spark, d, plan, spec), "planted")
-        ex = centres(spark, plan, spec) if seeding == "exemplars" else None
-        a = committed(MO.sequential(rows, spec, exemplars=ex), "assigned")
-        table = M.confusion(a, rows)
-        match = None if ex is not None else M.best_matching(table, plan.n_sets)
-        e = M.error_summary(M.per_set_errors(table, plan.n_sets, match))
-        out.append(e.select(F.lit(seeding).alias("seeding"), F.lit(spec.k).alias("k"), F.lit(spec.slot_bits).alias("slot_bits"), "*"))
-    result = out[0]
-    for x in out[1:]:
-        result = result.unionByName(x)
-    return result
+SEEDS = 5
+MEASURES = [f"{n}_{x}" for x in ("fpr", "fnr") for n in ("total", "max", "min")]
+
+
+def serial_sweep(spark, d, plan, specs, seeding="exemplars", seeds=SEEDS):
+    """Medians over seeds of the errors of the strict serial rule with marking, for every point of a sweep.
+
+    A run is serial by its rule, so one task holds one (point, seed); all runs go side by side.
+    Seeds draw other records, centres and sampled bits.
+    """
+    import numpy as np
+    import pandas as pd
+
+    from ..sources.planted import planted_slots
+
+    keys = load(spark, d, "orders").select(F.col("o_orderkey").cast("long").alias("rid"), (F.col("o_custkey") % plan.n_sets).cast("int").alias("true_set"))
+    runs = [(s.k, s.slot_bits, seed) for s in specs for seed in range(1, seeds + 1)]
+    runs = spark.createDataFrame(runs, "k int, slot_bits int, seed int")
+
+    def one(pdf):
+        k, bits, seed = (int(pdf[c].iloc[0]) for c in ("k", "slot_bits", "seed"))
+        spec = FilterSpec(k=k, slot_bits=bits, record_bits=plan.record_bits, n_sets=plan.n_sets, seed=6 + seed)
+        own = Plant(plan.record_bits, plan.n_sets, plan.delta, plan.eps, seed, True)
+        pdf = pdf.sort_values("rid")
+        true = pdf["true_set"].to_numpy()
+        base = np.array([own.base(p) for p in range(own.record_bits)])
+        slots = planted_slots(own, np.array(spec.positions()), base, pdf["rid"].to_numpy(), true)
+        kernel = MO.Kernel(spec)
+        if seeding == "exemplars":
+            kernel.seed(list(enumerate(centre_slots(own, spec))))
+        found = np.array([kernel.step(r, s)[0] for r, s in zip(pdf["rid"].tolist(), slots)])
+        n = np.zeros((plan.n_sets, plan.n_sets), np.int64)
+        np.add.at(n, (found, true), 1)
+        name = M.assign(n) if seeding == "cold" else {j: j for j in range(plan.n_sets)}
+        found = np.array([name[j] for j in range(plan.n_sets)])[found]
+        wrong = found != true
+        fpr, fnr = (np.bincount(x[wrong], minlength=plan.n_sets) / len(true) for x in (found, true))
+        return pd.DataFrame([[k, bits, seed, *[f(x) for x in (fpr, fnr) for f in (np.sum, np.max, np.min)]]], columns=["k", "slot_bits", "seed", *MEASURES])
+
+    each = runs.crossJoin(keys).groupBy("k", "slot_bits", "seed").applyInPandas(one, "k int, slot_bits int, seed int, " + ", ".join(f"{m} double" for m in MEASURES))
+    return each.groupBy("k", "slot_bits").agg(F.count("*").alias("seeds"), *[F.round(F.median(m), 6).alias(m) for m in MEASURES]).select(F.lit(seeding).alias("seeding"), "*")
 
 
 def _full(plan, ks, bits):
@@ -620,11 +672,11 @@ def _full(plan, ks, bits):
 
 
 for _name, _plan, _ks, _bits in (
-    ("slots_a", CONFIG_A, [8], (12, 15, 19)), ("slots_b", CONFIG_B, [12], (16, 20, 26)),
-    ("hashes_a", CONFIG_A, (12, 16, 24), [12]), ("hashes_b", CONFIG_B, (14, 22, 30), [16]),
+    ("slots_a", CONFIG_A, [8], range(12, 20)), ("slots_b", CONFIG_B, [12], range(16, 27, 2)),
+    ("hashes_a", CONFIG_A, range(12, 25, 2), [12]), ("hashes_b", CONFIG_B, range(14, 31, 4), [16]),
 ):
     for _seeding in ("exemplars", "cold"):
-        QUERIES[f"q_marking_{_name}_{_seeding}"] = lambda spark, d, p=_plan, s=_full(_plan, _ks, _bits), how=_seeding: marking_sweep(spark, d, p, s, how)
+        QUERIES[f"q_marking_{_name}_{_seeding}"] = lambda spark, d, p=_plan, s=_full(_plan, _ks, _bits), how=_seeding: serial_sweep(spark, d, p, s, how)
 
 ZERO = FilterSpec(k=32, slot_bits=25, record_bits=4096, n_sets=4)
 
@@ -673,16 +725,16 @@ def q_conflicting_records(spark, d):
 
 
 # --------------------------------------------------------------------------- baselines
-EMB60 = "CAST(" + " + ".join(f"(CASE WHEN embedding[{p + 1}] > 0 THEN {1 << p} ELSE 0 END)" for p in range(60)) + " AS BIGINT)"
-EV = f"v AS (SELECT vec_id, {EMB60} AS b FROM embeddings)"
+EMB64 = "CAST(" + " + ".join(f"(CASE WHEN embedding[{p + 1}] > 0 THEN {1 << p if p < 63 else -(1 << 63)} ELSE 0 END)" for p in range(64)) + " AS BIGINT)"
+EV = f"v AS (SELECT vec_id, {EMB64} AS b FROM embeddings)"
 PAIRS = f"WITH {EV} SELECT x.vec_id AS a, y.vec_id AS b FROM v x JOIN v y ON x.vec_id < y.vec_id AND bit_count(xor(x.b, y.b)) <= 18"
 
 
-def emb_bits(spark, d):
+def emb_bits(spark, d, *more):
     word = F.lit(0).cast("long")
-    for p in range(60):
-        word = word + F.when(F.element_at("embedding", p + 1) > 0, F.lit(1 << p)).otherwise(0)
-    return load(spark, d, "embeddings").select("vec_id", word.alias("b"))
+    for p in range(64):
+        word = word + F.when(F.element_at("embedding", p + 1) > 0, F.lit(1 << p if p < 63 else -(1 << 63)).cast("long")).otherwise(F.lit(0).cast("long"))
+    return load(spark, d, "embeddings").select("vec_id", *more, word.alias("b"))
 
 
 def ham(x, y):
@@ -698,16 +750,16 @@ def q_pairwise_near(spark, d):
     return B.pairwise(emb_bits(spark, d), "vec_id", ham, 18)
 
 
-EARLIER = f"WITH {EV} SELECT x.vec_id, EXISTS (SELECT 1 FROM v y WHERE y.vec_id < x.vec_id AND bit_count(xor(x.b, y.b)) <= 18) AS redundant FROM v x"
+EARLIER = f"WITH {EV} SELECT x.vec_id, EXISTS (SELECT 1 FROM v y WHERE y.vec_id < x.vec_id AND bit_count(xor(x.b, y.b)) <= {NEAR_BITS}) AS redundant FROM v x"
 
 
 @query(EARLIER)
 def q_has_earlier_near(spark, d):
-    return B.has_earlier_near(emb_bits(spark, d), "vec_id", ham, 18)
+    return B.has_earlier_near(emb_bits(spark, d), "vec_id", ham, NEAR_BITS)
 
 
 @query(
-    f"WITH a AS ({dedup_sql(EMB_LANES, 'vec_id', 4)}), t AS ({EARLIER}), c AS (SELECT count(*) FILTER (a.redundant AND t.redundant) AS tp, count(*) FILTER (a.redundant AND NOT t.redundant) AS fp, "
+    f"WITH a AS ({dedup_sql(NEAR_EMB_LANES, 'vec_id', NEAR_EMB.need)}), t AS ({EARLIER}), c AS (SELECT count(*) FILTER (a.redundant AND t.redundant) AS tp, count(*) FILTER (a.redundant AND NOT t.redundant) AS fp, "
     "count(*) FILTER (NOT a.redundant AND t.redundant) AS fn, count(*) FILTER (NOT a.redundant AND NOT t.redundant) AS tn FROM a JOIN t USING (vec_id)) "
     "SELECT tp, fp, fn, tn, round(fp / (fp + tn), 9) AS fpr, round(fn / (fn + tp), 9) AS fnr FROM c"
 )
@@ -822,23 +874,15 @@ def q_step_family(spark, d):
     return spark.range(0, 21).select(z.alias("z"), low.alias("p_low"), high.alias("p_high"))
 
 
-CURVE = FilterSpec(k=8, slot_bits=6, record_bits=60)
+CURVE = FilterSpec(k=8, slot_bits=6, record_bits=64)
 
 
 @query(
-    f"WITH {lanes_sql('l', '(SELECT * FROM embeddings WHERE vec_id < 120)', 'vec_id', CURVE, EMB_BIT)}, {EV}, p AS (SELECT bit_count(xor(a.b, c.b)) AS dist, x.slot = y.slot AS same FROM l x JOIN l y ON x.lane = y.lane AND x.vec_id < y.vec_id JOIN v a ON a.vec_id = x.vec_id JOIN v c ON c.vec_id = y.vec_id) "
-    "SELECT CAST(dist AS INTEGER) AS dist, round(avg(CASE WHEN same THEN 1.0 ELSE 0.0 END), 6) AS measured, round(pow(1 - dist / 60.0, 6), 6) AS law, count(*) AS pairs FROM p GROUP BY dist"
+    f"WITH {lanes_sql('l', 'embeddings', 'vec_id', CURVE, EMB_BIT)}, {EV}, a AS (SELECT vec_id, list(slot ORDER BY lane) AS s FROM l GROUP BY vec_id), g AS (SELECT b, any_value(s) AS s, count(*) AS n FROM a JOIN v USING (vec_id) GROUP BY b), "
+    "p AS (SELECT bit_count(xor(x.b, y.b)) AS dist, list_sum(list_transform(range(1, 9), lambda i: CASE WHEN x.s[i] = y.s[i] THEN 1 ELSE 0 END)) AS same, CASE WHEN x.b = y.b THEN x.n * (x.n - 1) // 2 ELSE x.n * y.n END AS n FROM g x JOIN g y ON x.b <= y.b) "
+    "SELECT CAST(dist AS INTEGER) AS dist, round(sum(same * n) / (sum(n) * 8), 6) AS measured, round(pow(1 - dist / 64.0, 6), 6) AS law, CAST(sum(n) * 8 AS BIGINT) AS pairs FROM p GROUP BY dist HAVING sum(n) > 0"
 )
 def q_lsh_collision_curve(spark, d):
-    """Measured collision rate by distance beside its law, over the pairs of the first 120 vectors (a bounded estimate)."""
-    rows = H.slot_rows(emb_slots(spark, d, CURVE).where("vec_id < 120"), "vec_id").join(emb_bits(spark, d), "vec_id")
-    x, y = rows.alias("x"), rows.alias("y")
-    p = x.join(y, (F.col("x.lane") == F.col("y.lane")) & (F.col("x.vec_id") < F.col("y.vec_id"))).select(ham("x", "y").alias("dist"), (F.col("x.slot") == F.col("y.slot")).cast("double").alias("same"))
-    return p.groupBy("dist").agg(F.round(F.avg("same"), 6).alias("measured"), F.count("*").alias("pairs")).select("dist", "measured", F.round(T.collide(F.col("dist") / 60.0, 6), 6).alias("law"), "pairs")
-
-
-@query()
-def q_lsh_collision_curve_whole(spark, d):
     """The curve over all pairs of all vectors: equal bit words are counted once, then every two words meet."""
     rows = emb_slots(spark, d, CURVE).join(emb_bits(spark, d), "vec_id").groupBy("b").agg(F.first("slots").alias("slots"), F.count("*").alias("n"))
     rows = committed(rows, "curve")
@@ -846,7 +890,7 @@ def q_lsh_collision_curve_whole(spark, d):
     pairs = F.when(F.col("x.b") == F.col("y.b"), F.col("x.n") * (F.col("x.n") - 1) / 2).otherwise(F.col("x.n") * F.col("y.n")).cast("long")
     same = F.aggregate(F.zip_with("x.slots", "y.slots", lambda a, b: (a == b).cast("int")), F.lit(0), lambda a, c: a + c)
     p = p.select(ham("x", "y").alias("dist"), same.alias("same"), pairs.alias("n")).groupBy("dist").agg(F.sum(F.col("same") * F.col("n")).alias("same"), F.sum("n").alias("n")).where("n > 0")
-    return p.select("dist", F.round(F.col("same") / (F.col("n") * CURVE.k), 6).alias("measured"), F.round(T.collide(F.col("dist") / 60.0, 6), 6).alias("law"), (F.col("n") * CURVE.k).alias("pairs"))
+    return p.select("dist", F.round(F.col("same") / (F.col("n") * CURVE.k), 6).alias("measured"), F.round(T.collide(F.col("dist") / 64.0, 6), 6).alias("law"), (F.col("n") * CURVE.k).alias("pairs"))
 
 
 BOUND_SQL = (
@@ -924,8 +968,9 @@ def q_hits_expectation(spark, d):
 
 @query()
 def q_error_trend(spark, d):
-    s = marking_sweep(spark, d, CONFIG_A, [FilterSpec(k=8, slot_bits=b, n_sets=4) for b in (8, 10, 12, 14, 16)])
-    return s.agg((F.regr_slope("total_fpr", "slot_bits") < 0).alias("falls"), (F.corr("total_fpr", "total_fnr") > 0.99).alias("same_trend"))
+    """Slopes of the median errors over slot bits: the total ones and those of the worst set."""
+    s = serial_sweep(spark, d, CONFIG_A, [FilterSpec(k=8, slot_bits=b, n_sets=4) for b in (8, 10, 12, 14, 16)])
+    return s.agg(*[F.round(F.regr_slope(m, "slot_bits"), 6).alias(f"{m}_slope") for m in ("total_fpr", "max_fpr", "max_fnr")])
 
 
 def flagship(spark, d):

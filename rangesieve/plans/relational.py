@@ -89,10 +89,10 @@ def q_join_merge_hint(spark, d):
 
 @query(f"WITH {COPIES} SELECT b.event_id FROM c a JOIN c b ON a.u = b.u AND b.event_id > a.event_id AND b.ts - a.ts <= INTERVAL 1 HOUR GROUP BY b.event_id")
 def q_interval_repeat(spark, d):
-    a = _copies(spark, d).select("u", F.col("event_id").alias("ea"), F.col("ts").alias("ta"))
-    b = _copies(spark, d).select("u", "event_id", "ts")
-    near = (F.col("event_id") > F.col("ea")) & (F.col("ts") - F.col("ta") <= F.expr("interval 1 hour"))
-    return b.join(a, "u").where(near).select("event_id").distinct()
+    """A copy whose latest earlier copy (in time, among lower ids) is an hour old at most: one sort, no pairs."""
+    w = Window.partitionBy("u").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
+    seen = _copies(spark, d).select("event_id", "ts", F.max("ts").over(w).alias("latest"))
+    return seen.where(F.col("ts") - F.col("latest") <= F.expr("interval 1 hour")).select("event_id")
 
 
 PREV = f"WITH {COPIES} SELECT event_id, lag(event_id) OVER (PARTITION BY u ORDER BY event_id) AS previous FROM c"
@@ -100,10 +100,9 @@ PREV = f"WITH {COPIES} SELECT event_id, lag(event_id) OVER (PARTITION BY u ORDER
 
 @query(PREV)
 def q_asof_previous_copy(spark, d):
-    c = _copies(spark, d).select("u", "event_id")
-    a = c.select("u", F.col("event_id").alias("p"))
-    latest = c.join(a, "u").where("p < event_id").groupBy("event_id").agg(F.max("p").alias("previous"))
-    return c.select("event_id").join(latest, "event_id", "left")
+    """As-of join of copies with themselves: the last match before each row, by a frame instead of pairs."""
+    w = Window.partitionBy("u").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
+    return _copies(spark, d).select("event_id", F.max("event_id").over(w).alias("previous"))
 
 
 @query(PREV)
@@ -273,20 +272,14 @@ def q_sign_bits(spark, d):
     return load(spark, d, "embeddings").select("vec_id", F.aggregate("embedding", F.lit(0), lambda a, x: a + F.when(x > 0, 1).otherwise(0)).alias("ones"))
 
 
-WORDSET = "SELECT item_id, list_distinct(list_filter(string_split(lower(text), ' '), lambda x: x <> '')) AS w FROM benchmark WHERE item_id < 40"
+WORDSET = "SELECT item_id, list_distinct(list_filter(string_split(lower(text), ' '), lambda x: x <> '')) AS w FROM benchmark"
 
 
-@query(f"WITH w AS ({WORDSET}) SELECT a.item_id AS a, b.item_id AS b, round(len(list_intersect(a.w, b.w)) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))), 9) AS j FROM w a JOIN w b ON a.item_id < b.item_id")
+@query(
+    f"WITH w AS ({WORDSET}), p AS (SELECT a.item_id AS a, b.item_id AS b, len(a.w) AS an, len(b.w) AS bn, len(list_intersect(a.w, b.w)) AS n FROM w a JOIN w b ON a.item_id < b.item_id) "
+    "SELECT a, b, round(n / (an + bn - n), 9) AS j FROM p WHERE n > 0"
+)
 def q_jaccard_arrays(spark, d):
-    """Array Jaccard of the benchmark's first forty items, a bounded all-pairs table."""
-    w = load(spark, d, "benchmark").where("item_id < 40").select("item_id", F.array_distinct(F.filter(F.split(F.lower("text"), " "), lambda x: x != "")).alias("w"))
-    both = F.size(F.array_intersect("a.w", "b.w"))
-    p = w.alias("a").join(w.alias("b"), F.col("a.item_id") < F.col("b.item_id"))
-    return p.select(F.col("a.item_id").alias("a"), F.col("b.item_id").alias("b"), F.round(both / (F.size("a.w") + F.size("b.w") - both), 9).alias("j"))
-
-
-@query()
-def q_jaccard_arrays_whole(spark, d):
     """Array Jaccard of all pairs of benchmark items that share a word (all others: 0)."""
     w = load(spark, d, "benchmark").select("item_id", F.array_distinct(F.filter(F.split(F.lower("text"), " "), lambda x: x != "")).alias("w"))
     words = w.select("item_id", F.size("w").alias("n"), F.explode("w").alias("word"))

@@ -25,6 +25,7 @@ class Plant:
     delta: float
     eps: float
     seed: int = 1
+    mixed: bool = False  # noise by a 64-bit mixer of (record, bit) in place of md5: no SQL twin, but fast for long records
 
     @property
     def block(self) -> int:
@@ -74,25 +75,44 @@ def plant(df: DataFrame, id_col: str, group: Column, plan: Plant, spec: FilterSp
         return rows.select("record_id", "true_set", sampled_slots(spec, plan.member_bit(F.col("true_set"), F.col("noise"))).alias("slots"))
     places = np.array(spec.positions())
     base = np.array([plan.base(p) for p in range(plan.record_bits)])
-    flip, block, n_sets, seed = plan.flip, plan.block, plan.n_sets, plan.seed
     n_blocks = (plan.record_bits + 15) // 16
 
     def run(batches):
-        weight = 1 << np.arange(places.shape[1], dtype=np.int64)
         for batch in batches:
             ids, groups = batch.column(0).to_pylist(), np.array(batch.column(1).to_pylist(), np.int64)
-            raw = b"".join(hashlib.md5(f"{i}:{seed}:{b}".encode()).digest() for i in ids for b in range(n_blocks))
-            noise = np.frombuffer(raw, np.uint8).reshape(len(ids), -1)
-            slots = np.zeros((len(ids), len(places)), np.int64)
-            for q, lane in enumerate(places):
-                own = (groups[:, None] == lane // block) & (lane // block < n_sets)
-                slots[:, q] = ((base[lane] ^ own) ^ (noise[:, lane] < flip)) @ weight
+            if plan.mixed:
+                noise = None
+            else:
+                raw = b"".join(hashlib.md5(f"{i}:{plan.seed}:{b}".encode()).digest() for i in ids for b in range(n_blocks))
+                noise = np.frombuffer(raw, np.uint8).reshape(len(ids), -1)
+            slots = planted_slots(plan, places, base, np.array(ids, np.int64), groups, noise)
             flat = pa.ListArray.from_arrays(pa.array(np.arange(len(ids) + 1, dtype=np.int32) * len(places)), pa.array(slots.ravel()))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), flat], names=["record_id", "true_set", "slots"])
 
     return rows.mapInArrow(run, "record_id long, true_set int, slots array<long>")
 
 
+def mixed_noise(ids: np.ndarray, places: np.ndarray, seed: int) -> np.ndarray:
+    """A byte for each record and bit position."""
+    x = ids.astype(np.uint64)[:, None] * np.uint64(0x9E3779B97F4A7C15) + (places.astype(np.uint64) * np.uint64(0xD1B54A32D192ED03) + np.uint64(seed))[None]
+    x ^= x >> np.uint64(30)
+    x *= np.uint64(0xBF58476D1CE4E5B9)
+    x ^= x >> np.uint64(27)
+    x *= np.uint64(0x94D049BB133111EB)
+    return (x >> np.uint64(56)).astype(np.uint8)
+
+
+def planted_slots(plan: Plant, places: np.ndarray, base: np.ndarray, ids: np.ndarray, groups: np.ndarray, noise: np.ndarray | None = None) -> np.ndarray:
+    """(records, lanes): slots of members of the sets `groups`; noise: a byte for each bit, or None for the mixer."""
+    weight = 1 << np.arange(places.shape[1], dtype=np.int64)
+    slots = np.zeros((len(ids), len(places)), np.int64)
+    for q, lane in enumerate(places):
+        own = (groups[:, None] == lane // plan.block) & (lane // plan.block < plan.n_sets)
+        turned = (mixed_noise(ids, lane, plan.seed) if noise is None else noise[:, lane]) < plan.flip
+        slots[:, q] = ((base[lane] ^ own) ^ turned) @ weight
+    return slots
+
+
 def centre_slots(plan: Plant, spec: FilterSpec) -> list[list[int]]:
     """Slots of each centre: constants, so no expression is made for them."""
     bit = lambda j, p: plan.base(p) != (p // plan.block == j)
@@ -106,4 +126,4 @@ def centres(spark, plan: Plant, spec: FilterSpec) -> DataFrame:
 
 CONFIG_A = Plant(512, 4, 0.25, 0.1)
 CONFIG_B = Plant(512, 8, 0.125, 0.05)
-CONFIG_ZERO = Plant(4096, 4, 0.25, 0.1)
+CONFIG_ZERO = Plant(4096, 4, 0.25, 0.1, mixed=True)

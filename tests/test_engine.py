@@ -188,12 +188,12 @@ def test_whole_tables(spark):
     bits = [[x > 0 for x in r["embedding"]] for r in rows]
     for i, a in enumerate(bits):
         for b in bits[:i]:
-            d = sum(x != y for x, y in zip(a[:60], b[:60]))
+            d = sum(x != y for x, y in zip(a, b))
             dist.setdefault(d, []).append(sum(all(a[p] == b[p] for p in at) for at in spots))
-    got = {r["dist"]: (r["measured"], r["pairs"]) for r in core.QUERIES["q_lsh_collision_curve_whole"](spark, sf).collect()}
+    got = {r["dist"]: (r["measured"], r["pairs"]) for r in core.QUERIES["q_lsh_collision_curve"](spark, sf).collect()}
     assert set(got) == set(dist)
     assert all(got[d][1] == 8 * len(v) and math.isclose(got[d][0], sum(v) / 8 / len(v), abs_tol=1e-6) for d, v in dist.items())
     sets = {r["item_id"]: {w for w in r["text"].lower().split(" ") if w} for r in spark.read.parquet("/root/testdata/sf0.1/benchmark.parquet").collect()}
     want = {(a, b): len(x & y) / len(x | y) for a, x in sets.items() for b, y in sets.items() if a < b and x & y}
-    table = {(r["a"], r["b"]): r["j"] for r in relational.QUERIES["q_jaccard_arrays_whole"](spark, "/root/testdata/sf0.1").collect()}
+    table = {(r["a"], r["b"]): r["j"] for r in relational.QUERIES["q_jaccard_arrays"](spark, "/root/testdata/sf0.1").collect()}
     assert set(table) == set(want) and all(math.isclose(table[k], want[k], abs_tol=1e-8) for k in want) and max(b for _, b in table) >= 40
