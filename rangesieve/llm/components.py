@@ -8,6 +8,9 @@ from pyspark.sql import functions as F
 from .common import Scratch
 
 
+FILE_ROWS = 200_000
+
+
 def _star(edges: DataFrame, larger_only: bool) -> DataFrame:
     """Links each node's neighbours (all larger ones, or all smaller ones) to its least neighbour."""
     if larger_only:
@@ -34,16 +37,19 @@ def components(edges: DataFrame, scratch: Scratch, rounds: int = 60) -> DataFram
     whose centre is the least node.
     """
     cur = scratch.save(edges.where("u <> v").select("u", "v").distinct(), "edges")
-    mark = None
+    mark = many = None
     for _ in range(rounds):
         large = _star(cur, True)
-        nxt = scratch.save(_star(large, False), "stars")
+        # small tables would otherwise become one file for each shuffle partition
+        nxt = _star(large, False)
+        nxt = scratch.save(nxt if many is None else nxt.coalesce(1 + many // FILE_ROWS), "stars")
         sign = nxt.agg(
             F.count("*"),
             F.coalesce(F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.lit(0)),
         ).first()
         scratch.drop(cur)
         cur = nxt
+        many = sign[0]
         if sign == mark:
             return cur.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("component")).union(
                 cur.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()

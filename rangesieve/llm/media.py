@@ -8,11 +8,11 @@ at most `max_bits` of all tests. Two images are linked if, for one turn, scale a
 image that has fewer, agree within `max_bits`, one of them by meeting in a table. Images with equal
 pixels collapse first.
 
-* A few rounds propose for each image one image of another component, the one that it shares most
-  entries with among the two that stand for an entry in this round; links contract components.
-* At the end every two key points of different components that meet propose their images, so each
-  link that joins two classes is found, whatever else stands in an entry, while a group of n copies
-  costs about n proposals in each round. The classes are the connected components of the links.
+* First each image proposes up to three others, those that it shares most entries with among the two
+  images drawn to stand for each entry; links contract components.
+* Then every two key points of different components that meet propose their images, so each link
+  that joins two classes is found, whatever else stands in an entry, while a group of n copies
+  costs about n proposals. The classes are the connected components of the links.
 
 An image that is null, damaged or smaller than 24 pixels on a side has no key points and is linked
 only with equal pixels (null with nothing). Repeated rows share a class; an id may stand on
@@ -31,7 +31,7 @@ from pyspark.sql import types as T
 from . import common as C
 from .components import components
 
-RADIUS, TESTS, PARTS, MARGIN, STACK, ROUNDS = 28, 320, 8, 8, 32, 3
+RADIUS, TESTS, PARTS, MARGIN, STACK, PROPOSALS = 28, 320, 8, 8, 32, 3
 _RNG = np.random.Generator(np.random.PCG64(5))
 PAIRS = np.clip(_RNG.normal(0, RADIUS / 2, (TESTS, 4)), -RADIUS + 1, RADIUS - 1)
 POINT = np.dtype([("x", "<f4"), ("y", "<f4"), ("size", "<f4"), ("angle", "<f4"), ("bits", "<u8", (TESTS // 64,))])
@@ -218,20 +218,14 @@ def copy_classes(images: DataFrame, id_col: str = "id", max_bits: int = 40, vote
     several = scratch.save(_entries(points).groupBy("key").agg(F.min("img").alias("a"), F.max("img").alias("b")).where("a <> b").select("key"), "keys")
     entries = scratch.save(_entries(points).join(several, "key"), "entries")
     scratch.drop(several)
-    nobody = images.sparkSession.createDataFrame([], "u long, v long")
-    links, labels = nobody, nobody.toDF("img", "component")
-    for turn in range(ROUNDS):
-        placed = entries.select("key", "img").join(labels, "img", "left").withColumn("component", F.coalesce("component", "img"))
-        drawn = F.struct(F.xxhash64("component", F.lit(turn)).alias("draw"), "component", "img")
-        ends = placed.groupBy("key").agg(F.min(drawn).alias("lo"), F.max(drawn).alias("hi")).where("lo.component <> hi.component")
-        other = placed.join(ends, "key").select("img", F.when(F.col("component") != F.col("lo.component"), F.col("lo.img")).otherwise(F.col("hi.img")).alias("other"))
-        best = other.groupBy("img", "other").agg(F.count("*").alias("shared")).groupBy("img").agg(F.max_by("other", F.struct("shared", "other")).alias("other"))
-        best = best.select(F.least("img", "other").alias("u"), F.greatest("img", "other").alias("v")).distinct()
-        found = scratch.save(_verify(best, points, max_bits, votes, share), "links")
-        if not found.limit(1).count():
-            break
-        links = links.union(found)
-        labels = scratch.save(components(links, scratch).withColumnRenamed("node", "img"), "labels")
+    drawn = F.struct(F.xxhash64("img").alias("draw"), "img")
+    ends = entries.groupBy("key").agg(F.array_distinct(F.array(F.min(drawn)["img"], F.max(drawn)["img"])).alias("others"))
+    asked = entries.select("key", "img").join(ends, "key").select("img", F.explode("others").alias("other")).where("img <> other")
+    asked = asked.groupBy("img", "other").agg(F.count("*").alias("shared")).groupBy("img").agg(F.collect_list(F.struct((-F.col("shared")).alias("less"), "other")).alias("asked"))
+    best = asked.select("img", F.explode(F.slice(F.array_sort("asked"), 1, PROPOSALS)["other"]).alias("other"))
+    best = best.select(F.least("img", "other").alias("u"), F.greatest("img", "other").alias("v")).distinct()
+    links = scratch.save(_verify(best, points, max_bits, votes, share), "links")
+    labels = scratch.save(components(links, scratch).withColumnRenamed("node", "img"), "labels")
 
     listed = entries.join(labels, "img", "left").withColumn("component", F.coalesce("component", "img"))
     mixed = listed.groupBy("key", "component").agg(F.count("*").alias("many")).groupBy("key").agg(
