@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 BLOCK_BYTES = (1 << 20) - 2
 
@@ -267,6 +268,15 @@ def key_filter(keys: DataFrame, col: str) -> np.ndarray:
     return out.reshape(-1)
 
 
+BROADCAST_ROWS = 2_000_000
+
+
+def small(ids: DataFrame) -> DataFrame:
+    """One column of ids, for broadcast where it holds integers and a bounded count finds few: then texts need not move to meet it."""
+    whole = all(isinstance(f.dataType, T.IntegralType) for f in ids.schema)
+    return F.broadcast(ids) if whole and ids.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else ids
+
+
 def narrow(df: DataFrame, *cols: str) -> DataFrame:
     """Only the named columns, so extra columns never travel or clash."""
     return df.select(*[F.col(f"`{c}`") for c in cols])

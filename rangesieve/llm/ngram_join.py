@@ -376,7 +376,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", words: int = 5, threshold:
     """
     if not _repeats(docs.select(F.col(f"`{id_col}`").alias("id"))):
         found = ngram_components(docs, id_col, words, threshold)
-        drop = found.where(F.col("component_id") < F.col(id_col)).select(F.col(id_col).alias("rejected_id"))
+        drop = C.small(found.where(F.col("component_id") < F.col(id_col)).select(F.col(id_col).alias("rejected_id")))
         return docs.join(drop, F.col(f"`{id_col}`") == F.col("rejected_id"), "left_anti")
     scratch = C.Scratch(docs.sparkSession, "keep-one")
     name = docs.select(F.struct("*").alias("whole"), F.col(f"`{id_col}`").alias("id"), F.col("text").alias("words")).withColumn("name", F.sha2(F.coalesce("words", F.lit("")), 256))
