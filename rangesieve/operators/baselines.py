@@ -53,6 +53,34 @@ def kd_visit_fraction(df: DataFrame, id_col: str, coords: list[Column], full_dis
     return rows.agg(F.round(F.avg(F.pow(F.lit(2.0), both) / (1 << depth)), 9).alias("visit_fraction"))
 
 
+def kd_knn(df: DataFrame, probes: DataFrame, id_col: str, word: str, depth: int, k: int) -> tuple[DataFrame, DataFrame]:
+    """K nearest other records in Hamming distance by a partition on the first `depth` bits, exact.
+
+    A probe first searches its own cell; the k-th distance there bounds which other cells it opens:
+    those whose codes differ from its own in no more bits. Returns (probe, neighbour, rank) and
+    (probe, cells, visited): opened cells and the rows in them. Few rows in a cell, or many
+    dimensions, make the bound useless and nearly all rows are visited; df is guarded for that reason.
+    """
+    _guard(df)
+    cell = F.col(word).bitwiseAND(F.lit((1 << depth) - 1).cast("long"))
+    rows = df.select(F.col(id_col).alias("neighbour"), F.col(word).alias("wb"), cell.alias("cell"))
+    asks = probes.select(F.col(id_col).alias("probe"), F.col(word).alias("wa"), cell.alias("home"))
+    apart = F.bit_count(F.col("wa").bitwiseXOR(F.col("wb")))
+    w = Window.partitionBy("probe").orderBy("d", "neighbour")
+
+    def nearest(met: DataFrame) -> DataFrame:
+        far = met.where("probe <> neighbour").select("probe", "neighbour", apart.alias("d"))
+        return far.withColumn("rank", F.row_number().over(w).cast("int")).where(F.col("rank") <= k)
+
+    near = nearest(asks.join(rows, F.col("home") == F.col("cell"))).groupBy("probe").agg(F.max("d").alias("d"), F.count("*").alias("n"))
+    reach = asks.join(near.where(F.col("n") == k).select("probe", "d"), "probe", "left").withColumn("d", F.coalesce("d", F.lit(depth)))
+    cells = reach.withColumn("cell", F.explode(F.sequence(F.lit(0).cast("long"), F.lit((1 << depth) - 1).cast("long"))))
+    cells = cells.where(F.bit_count(F.col("home").bitwiseXOR(F.col("cell"))) <= F.col("d")).select("probe", "wa", "cell")
+    sizes = rows.groupBy("cell").agg(F.count("*").alias("size"))
+    cost = cells.join(sizes, "cell").groupBy("probe").agg(F.count("*").alias("cells"), F.sum("size").alias("visited"))
+    return nearest(cells.join(rows, "cell")).select("probe", "neighbour", "rank"), cost
+
+
 def lsh_pairs(df: DataFrame, id_col: str) -> DataFrame:
     """Candidate pairs that share a slot in some lane (df: id, slots)."""
     rows = df.select(F.col(id_col).alias("i"), F.posexplode("slots").alias("lane", "slot"))

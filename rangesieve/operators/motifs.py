@@ -119,6 +119,14 @@ class Kernel:
             for q, s in enumerate(slots.tolist()):
                 self.state[q][s] = self.state[q].get(s, 0) | 1 << j
 
+    def absorb(self, slots, members) -> None:
+        """Members that these slots have from before."""
+        if self.dense:
+            self.state[self.lanes, slots] |= np.asarray(members, np.int64)
+        else:
+            for q, (s, m) in enumerate(zip(slots.tolist(), members)):
+                self.state[q][s] = self.state[q].get(s, 0) | int(m)
+
     def choose(self, rid, winners: list[int]) -> int:
         if self.spec.tie == "lowest" or len(winners) == 1:
             return winners[0]
@@ -178,12 +186,8 @@ def batched(
     batch are scored once and inherit the answer. The state is committed after every batch.
     """
     base = slots.select("record_id", F.col(order).cast("long").alias("o"), "slots")
-    n = base.count()
-    cuts = [int(c) for c in base.approxQuantile("o", [min(1.0, k * batch_rows / n) for k in range(1, max(1, -(-n // batch_rows)))], 0.0)] if n else []
-    bounds = sorted(set(cuts))
-    edges = list(zip([None, *bounds], [*bounds, None]))
-    state = membership_state(exemplars) if exemplars is not None else base.sparkSession.createDataFrame([], "lane int, slot long, members long")
-    opened = spec.n_sets if exemplars is not None else 0
+    n, edges = _edges(base, batch_rows)
+    state, opened = _start(base, spec, exemplars)
     done = []
     if warmup_rows:
         stop = base.approxQuantile("o", [min(1.0, warmup_rows / max(1, n))], 0.0)[0]
@@ -194,32 +198,152 @@ def batched(
         opened = max(opened, (warm.agg(F.max("set_id")).first()[0] or 0) + 1)
         base = base.where(F.col("o") > stop)
     for low, high in edges:
-        part = base
-        part = part.where(F.col("o") > low) if low is not None else part
-        part = part.where(F.col("o") <= high) if high is not None else part
-        heads = part.groupBy("slots").agg(F.min_by("record_id", "o").alias("record_id"), F.min("o").alias("o")) if predup else part
-        win = pick_winner(score(heads, state, spec.n_sets), spec).join(heads.select("record_id", "o"), "record_id")
-        wants = F.col("small") & (F.col("tied") | F.lit(spec.weak_winner == "open") | F.lit(opened == 0))
-        win = committed(win.withColumn("wants", wants), "motif-batch")
-        new = win.where("wants").orderBy("o").limit(1).collect() if opened < spec.n_sets else []
-        head, fresh = (new[0]["record_id"], opened) if new else (-1, -1)
-        opened += bool(new)
-        here = win.select(
-            "record_id",
-            F.when(F.col("record_id") == head, F.lit(fresh)).when(F.col("set_id") < opened, F.col("set_id"))
-            .otherwise(F.pmod(F.crc32(F.col("record_id").cast("string").cast("binary")), F.lit(max(1, opened)))).cast("int").alias("set_id"),
-            "hits", (F.col("record_id") == head).alias("opened"), "tied",
-            (F.col("wants") & (F.col("record_id") != head)).alias("forced"),
+        here, delta, opened = batch_step(_between(base, low, high), state, opened, spec, predup)
+        state = committed(merge_states(state, delta), "motif-state")
+        done.append(here)
+    return reduce(DataFrame.unionByName, done)
+
+
+EMPTY_STATE = "lane int, slot long, members long"
+
+
+def _edges(base: DataFrame, batch_rows: int) -> tuple[int, list[tuple]]:
+    """Number of rows, and the (exclusive, inclusive) bounds of batches of about so many rows."""
+    n = base.count()
+    cuts = base.approxQuantile("o", [min(1.0, k * batch_rows / n) for k in range(1, max(1, -(-n // batch_rows)))], 0.0) if n > batch_rows else []
+    bounds = sorted({int(c) for c in cuts})
+    return n, list(zip([None, *bounds], [*bounds, None]))
+
+
+def _between(base: DataFrame, low: int | None, high: int | None) -> DataFrame:
+    part = base if low is None else base.where(F.col("o") > low)
+    return part if high is None else part.where(F.col("o") <= high)
+
+
+def _start(base: DataFrame, spec: FilterSpec, exemplars: DataFrame | None) -> tuple[DataFrame, int]:
+    if exemplars is None:
+        return base.sparkSession.createDataFrame([], EMPTY_STATE), 0
+    return membership_state(exemplars), spec.n_sets
+
+
+def batch_step(part: DataFrame, state: DataFrame, opened: int, spec: FilterSpec, predup: bool = True) -> tuple[DataFrame, DataFrame, int]:
+    """One batch (record_id, o, slots) against the state of its start: answers, the marks they add, opened sets."""
+    heads = part.groupBy("slots").agg(F.min_by("record_id", "o").alias("record_id"), F.min("o").alias("o")) if predup else part
+    win = pick_winner(score_auto(heads, state, spec.n_sets), spec).join(heads.select("record_id", "o"), "record_id")
+    wants = F.col("small") & (F.col("tied") | F.lit(spec.weak_winner == "open") | F.lit(opened == 0))
+    win = committed(win.withColumn("wants", wants), "motif-batch")
+    new = win.where("wants").orderBy("o").limit(1).collect() if opened < spec.n_sets else []
+    head, fresh = (new[0]["record_id"], opened) if new else (-1, -1)
+    opened += bool(new)
+    here = win.select(
+        "record_id",
+        F.when(F.col("record_id") == head, F.lit(fresh)).when(F.col("set_id") < opened, F.col("set_id"))
+        .otherwise(F.pmod(F.crc32(F.col("record_id").cast("string").cast("binary")), F.lit(max(1, opened)))).cast("int").alias("set_id"),
+        "hits", (F.col("record_id") == head).alias("opened"), "tied",
+        (F.col("wants") & (F.col("record_id") != head)).alias("forced"),
+    )
+    delta = mark_delta(here, heads)
+    if predup:
+        here = part.alias("p").join(heads.select("slots", F.col("record_id").alias("head")), "slots").join(
+            here.withColumnRenamed("record_id", "head"), "head"
+        ).select("record_id", "set_id", "hits", (F.col("opened") & (F.col("record_id") == F.col("head"))).alias("opened"), "tied", "forced")
+    return committed(here, "motif-done"), delta, opened
+
+
+def reduction(n_sets: int, workers: int) -> str:
+    """How the partial counts of several workers become totals: each worker sums some sets where there are
+    more sets than workers, else every worker's partial counts of all sets are summed record by record."""
+    return "by_set" if n_sets > workers else "by_record"
+
+
+def score_auto(slots: DataFrame, state: DataFrame, n_sets: int, workers: int | None = None, how: str = "auto") -> DataFrame:
+    """record_id, h0, h1, ...: hits by the reduction that fits the number of sets (workers: cores of the session)."""
+    workers = workers or slots.sparkSession.sparkContext.defaultParallelism
+    how = reduction(n_sets, workers) if how == "auto" else how
+    if how == "by_record":
+        return score(slots, state, n_sets)
+    if how != "by_set":
+        raise ValueError("reduction: auto, by_set or by_record")
+    rows = score_rows(slots, state, n_sets)
+    return rows.groupBy("record_id").agg(*[F.max(F.when(F.col("set_id") == j, F.col("hits"))).alias(f"h{j}") for j in range(n_sets)])
+
+
+def exact_batches(slots: DataFrame, spec: FilterSpec, batch_rows: int, order: str = "record_id", exemplars: DataFrame | None = None) -> DataFrame:
+    """Batches with the answers of the strict serial order.
+
+    A record that shares no slot with another one of its batch sees the state of the batch's start whatever
+    the order, so it is answered in parallel. Records that touch others, and while ids are left those that
+    want a new set, go through the serial kernel in order, with the members of their slots at the start.
+    Needs a rule that marks every record: only then are the marks known from the answers.
+    """
+    if spec.mark != "always" or spec.mark_margin:
+        raise ValueError("exact batches mark every record")
+    base = slots.select("record_id", F.col(order).cast("long").alias("o"), "slots")
+    _, edges = _edges(base, batch_rows)
+    state, opened = _start(base, spec, exemplars)
+    done = []
+    for low, high in edges:
+        part = _between(base, low, high)
+        touch = conflicting(part).withColumn("touches", F.lit(True))
+        win = pick_winner(score_auto(part, state, spec.n_sets), spec).join(part, "record_id").join(touch, "record_id", "left")
+        wants = (F.col("hits") < max(1, spec.need)) & (F.col("tied") | F.lit(spec.weak_winner == "open") | F.lit(opened == 0))
+        serial = F.coalesce("touches", F.lit(False)) | (wants & F.lit(opened < spec.n_sets))
+        win = committed(win.withColumn("wants", wants).withColumn("serial", serial), "motif-batch")
+        easy = win.where("not serial").select("record_id", "set_id", "hits", F.lit(False).alias("opened"), "tied", (F.col("wants") & F.col("tied")).alias("forced"))
+        hard = win.where("serial").select("record_id", "o", "slots")
+        before = slot_rows(hard, "record_id").join(state, ["lane", "slot"], "left").groupBy("record_id").agg(
+            F.transform(F.array_sort(F.collect_list(F.struct("lane", F.coalesce("members", F.lit(0).cast("long")).alias("m")))), lambda x: x["m"]).alias("before")
         )
-        state = committed(merge_states(state, mark_delta(here, heads)), "motif-state")
-        if predup:
-            here = part.alias("p").join(heads.select("slots", F.col("record_id").alias("head")), "slots").join(
-                here.withColumnRenamed("record_id", "head"), "head"
-            ).select("record_id", "set_id", "hits", (F.col("opened") & (F.col("record_id") == F.col("head"))).alias("opened"), "tied", "forced")
-        done.append(committed(here, "motif-done"))
+        here = committed(easy.unionByName(_in_order(hard.join(before, "record_id"), spec, opened)), "motif-done")
+        state = committed(merge_states(state, mark_delta(here, part)), "motif-state")
+        last = here.where("opened").agg(F.max("set_id")).first()[0]
+        opened = opened if last is None else last + 1
+        done.append(here)
     return reduce(DataFrame.unionByName, done)
 
 
+def _in_order(rows: DataFrame, spec: FilterSpec, opened: int) -> DataFrame:
+    """The serial rule over (record_id, o, slots, before: members of its slots at the start), one task."""
+
+    def run(frames):
+        kernel = Kernel(spec)
+        kernel.opened = opened
+        for pdf in frames:
+            out = []
+            for rid, s, members in zip(pdf["record_id"], pdf["slots"], pdf["before"]):
+                s = np.asarray(s)
+                kernel.absorb(s, members)
+                out.append((rid, *kernel.step(rid, s)))
+            yield pd.DataFrame(out, columns=["record_id", "set_id", "hits", "opened", "tied", "forced"])
+
+    return rows.repartition(1).sortWithinPartitions("o", "record_id").mapInPandas(run, ASSIGNED)
+
+
+def discover(
+    slots: DataFrame, spec: FilterSpec, mode: str = "batched", batch_rows: int = 1_000_000, order: str = "record_id",
+    exemplars: DataFrame | None = None, pp: bool | str = "auto", exact_conflicts: bool = False,
+) -> DataFrame:
+    """One way in to all modes: frozen (exemplars only), sequential, batched.
+
+    pp: removal of exact copies inside a batch before they are scored; "auto" uses it only where
+    records are answered in parallel, since a serial scan sees every earlier copy anyway.
+    exact_conflicts: batches that equal the serial order.
+    """
+    if mode == "frozen":
+        return frozen(slots, exemplars, spec)
+    if mode == "sequential":
+        if pp is True:
+            raise ValueError("a serial scan has no batches to clear of copies")
+        return sequential(slots, spec, order, exemplars)
+    if mode != "batched":
+        raise ValueError("mode: frozen, sequential or batched")
+    if exact_conflicts:
+        if pp is True:
+            raise ValueError("copies touch each other, so exact batches answer them in order")
+        return exact_batches(slots, spec, batch_rows, order, exemplars)
+    return batched(slots, spec, batch_rows, order=order, exemplars=exemplars, predup=pp in (True, "auto"))
+
+
 def farthest_exemplars(rows: list[tuple[int, list[int]]], n_sets: int) -> list[tuple[int, list[int]]]:
     """Max-min choice of n_sets records of a prefix by the share of differing slots: (set_id, slots)."""
     pick = [np.asarray(rows[0][1])]

@@ -697,12 +697,38 @@ def q_motifs_open_rule(spark, d):
     return MO.sequential(_orders(spark, d, CONFIG_A, spec), spec)
 
 
+EXACT_BATCHES_PLAN = CONFIG_A
+EXACT_BATCHES = FilterSpec(k=8, slot_bits=19, n_sets=4)
+
+
 @query()
 def q_motifs_batched(spark, d):
     n = load(spark, d, "orders").count()
     return MO.batched(committed(_orders(spark, d, CONFIG_A, BASE_A), "planted"), BASE_A, max(1, n // 3), exemplars=centres(spark, CONFIG_A, BASE_A))
 
 
+@query()
+def q_motifs_batched_cold(spark, d):
+    """No exemplars: the first batches open the sets."""
+    rows = committed(_orders(spark, d, CONFIG_A, BASE_A), "planted")
+    return MO.discover(rows, BASE_A, batch_rows=max(1, rows.count() // 6))
+
+
+@query()
+def q_motifs_exact_batches(spark, d):
+    """Batches whose answers are those of the serial order, from a cold start."""
+    rows = committed(_orders(spark, d, EXACT_BATCHES_PLAN, EXACT_BATCHES), "planted")
+    return MO.discover(rows, EXACT_BATCHES, batch_rows=max(1, rows.count() // 4), exact_conflicts=True)
+
+
+@query(A_SQL + " SELECT record_id, " + ", ".join(f"CAST(max(hits) FILTER (set_id = {j}) AS INTEGER) AS h{j}" for j in range(4)) + " FROM s GROUP BY record_id")
+def q_reduce_auto(spark, d):
+    """Hits of every set by the reduction chosen from the number of sets and of workers; both give the same."""
+    rows = committed(_orders(spark, d, CONFIG_A, BASE_A), "planted")
+    state = FL.membership_state(centres(spark, CONFIG_A, BASE_A))
+    return MO.score_auto(rows, state, 4)
+
+
 @query()
 def q_mode_agreement(spark, d):
     rows = committed(_orders(spark, d, CONFIG_A, BASE_A), "planted")
@@ -795,6 +821,25 @@ def q_kd_visit_fraction(spark, d):
     return out
 
 
+@query(KNN)
+def q_kd_knn(spark, d):
+    """The same neighbours by a search that opens cells of the first six signs."""
+    v = emb_bits(spark, d)
+    return B.kd_knn(v, v.where("vec_id % 10 = 0"), "vec_id", "b", 6, 5)[0]
+
+
+@query()
+def q_kd_knn_visited(spark, d):
+    """Mean share of all rows that the search visits, by depth."""
+    v, out = emb_bits(spark, d), None
+    n = v.count()
+    for depth in (2, 4, 6, 8):
+        cost = B.kd_knn(v, v.where("vec_id % 10 = 0"), "vec_id", "b", depth, 5)[1]
+        one = cost.agg(F.round(F.avg(F.col("visited") / F.lit(float(max(1, n)))), 9).alias("visited_share"), F.round(F.avg("cells"), 6).alias("cells")).select(F.lit(depth).alias("depth"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 LSH = FilterSpec(k=8, slot_bits=12, record_bits=60)
 LSH_LANES = lanes_sql("l", "embeddings", "vec_id", LSH, EMB_BIT)
 LSH_PAIRS = f"WITH {LSH_LANES}, {EV}, p AS (SELECT DISTINCT x.vec_id AS a, y.vec_id AS b FROM l x JOIN l y ON x.lane = y.lane AND x.slot = y.slot AND x.vec_id < y.vec_id)"

@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import md5_int
 from ..sources.tables import load, round_trip, scratch_dir
-from .core import EV_KEY, ev_key, md5_sql
+from ..operators.baselines import lsh_pairs
+from .core import EMB_LANES, EV_KEY, emb_slots, ev_key, md5_sql
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -331,3 +332,45 @@ def q_sliding_rate(spark, d):
 )
 def q_session_rate(spark, d):
     return load(spark, d, "events").groupBy("user_id", F.session_window("ts", "6 hours").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
+
+
+@query(
+    "SELECT o_orderkey, CAST(ntile(4) OVER w AS INTEGER) AS quarter, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd "
+    "FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)"
+)
+def q_rank_shares(spark, d):
+    w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+    rows = load(spark, d, "orders")
+    return rows.select("o_orderkey", F.ntile(4).over(w).alias("quarter"), F.round(F.percent_rank().over(w), 9).alias("pr"), F.round(F.cume_dist().over(w), 9).alias("cd"))
+
+
+@query(
+    "SELECT vec_id, CAST(list_min(s) AS BIGINT) AS least, CAST(list_max(s) AS BIGINT) AS most, CAST(len(list_distinct(s)) AS INTEGER) AS kinds, CAST(list_sum(s) AS BIGINT) AS total "
+    f"FROM (SELECT vec_id, list(slot ORDER BY lane) AS s FROM (WITH {EMB_LANES} SELECT * FROM l) GROUP BY vec_id)"
+)
+def q_slots_array(spark, d):
+    """Array functions over the slot list of each record."""
+    s = F.col("slots")
+    return emb_slots(spark, d).select(
+        "vec_id", F.array_min(s).alias("least"), F.array_max(s).alias("most"), F.size(F.array_distinct(s)).alias("kinds"),
+        F.aggregate(s, F.lit(0).cast("long"), lambda a, x: a + x).alias("total"),
+    )
+
+
+DOT = "list_sum(list_transform(range(1, 65), lambda i: CAST({} AS DOUBLE) * CAST({} AS DOUBLE)))"
+
+
+@query(
+    f"WITH {EMB_LANES}, p AS (SELECT DISTINCT x.vec_id AS a, y.vec_id AS b FROM l x JOIN l y ON x.lane = y.lane AND x.slot = y.slot AND x.vec_id < y.vec_id) "
+    "SELECT p.a, p.b, round(" + DOT.format("x.embedding[i]", "y.embedding[i]") + " / sqrt(" + DOT.format("x.embedding[i]", "x.embedding[i]") + " * " + DOT.format("y.embedding[i]", "y.embedding[i]")
+    + "), 6) AS cosine FROM p JOIN embeddings x ON x.vec_id = p.a JOIN embeddings y ON y.vec_id = p.b"
+)
+def q_cosine_pairs(spark, d):
+    """Cosine of every pair of vectors that share a slot."""
+    def dot(x, y):
+        return F.aggregate(F.zip_with(x, y, lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda a, b: a + b)
+
+    v = load(spark, d, "embeddings")
+    pairs = lsh_pairs(emb_slots(spark, d), "vec_id")
+    both = pairs.join(v.select(F.col("vec_id").alias("a"), F.col("embedding").alias("x")), "a").join(v.select(F.col("vec_id").alias("b"), F.col("embedding").alias("y")), "b")
+    return both.select("a", "b", F.round(dot(F.col("x"), F.col("y")) / F.sqrt(dot(F.col("x"), F.col("x")) * dot(F.col("y"), F.col("y"))), 6).alias("cosine"))

@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..functions import hashing as H
-from ..sources.tables import load, scratch_dir
+from ..sources.planted import CONFIG_A
+from ..sources.tables import committed, load, scratch_dir
 from ..spec import FilterSpec
 from ..streaming import dedup as D
+from ..streaming.discover import MicroBatchMotifs
 from ..streaming.feed import Feed, in_slices
-from .core import EV_KEY, dedup_sql, ev_key, lanes_sql, md5_sql
+from .core import BASE_A, EV_KEY, _orders, dedup_sql, ev_key, lanes_sql, md5_sql
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -102,3 +104,26 @@ def q_stream_late(spark, d):
     return every.join(counted, "start", "left").select(
         F.col("start").cast("date").cast("string").alias("day"), "n", (F.col("n") - F.coalesce("counted", F.lit(0))).alias("n_late")
     )
+
+
+@query()
+def q_stream_motifs(spark, d):
+    """Range motifs from a cold start, one micro-batch for each slice of the orders."""
+    rows = _orders(spark, d, CONFIG_A, BASE_A).select("record_id", F.col("record_id").cast("long").alias("o"), "slots")
+    rows = committed(rows, "planted")
+    feed, sieve = Feed(spark, rows.schema), MicroBatchMotifs(spark, BASE_A)
+    feed.play(in_slices(rows, F.col("o"), SLICES), lambda s: s.writeStream.foreachBatch(sieve))
+    return sieve.answers(spark)
+
+
+@query("SELECT e.event_id, c.c_custkey IS NOT NULL AS known, c.c_nationkey FROM events e LEFT JOIN customer c ON e.user_id = c.c_custkey")
+def q_stream_static_probe(spark, d):
+    """A stream of events against a static table."""
+    events, out = _events(spark, d), scratch_dir(spark, "stream-static")
+    static = load(spark, d, "customer").select("c_custkey", "c_nationkey")
+    Feed(spark, events.schema).play(
+        in_slices(events, F.col("event_id"), SLICES),
+        lambda s: s.join(static, s["user_id"] == static["c_custkey"], "left")
+        .select("event_id", F.col("c_custkey").isNotNull().alias("known"), "c_nationkey").writeStream.format("parquet").option("path", out),
+    )
+    return spark.read.parquet(out)

@@ -13,6 +13,7 @@ from rangesieve.functions import theory as T
 from rangesieve.operators import filters, measure, motifs, redundancy
 from rangesieve.plans import core
 from rangesieve.sources.planted import CONFIG_A, Plant, centre_slots, centres, plant
+from rangesieve.sources.tables import committed
 from rangesieve.spec import FilterSpec
 
 TINY = Plant(128, 3, 0.25, 0.1)
@@ -197,3 +198,26 @@ def test_whole_tables(spark):
     want = {(a, b): len(x & y) / len(x | y) for a, x in sets.items() for b, y in sets.items() if a < b and x & y}
     table = {(r["a"], r["b"]): r["j"] for r in relational.QUERIES["q_jaccard_arrays"](spark, "/root/testdata/sf0.1").collect()}
     assert set(table) == set(want) and all(math.isclose(table[k], want[k], abs_tol=1e-8) for k in want) and max(b for _, b in table) >= 40
+
+
+@pytest.mark.parametrize("weak, need, bits, seeded", [("join", None, 8, False), ("open", 2, 6, False), ("join", None, 12, True)])
+def test_exact_batches_are_the_serial_order(spark, weak, need, bits, seeded):
+    spec = FilterSpec(k=4, slot_bits=bits, record_bits=128, n_sets=3, weak_winner=weak, threshold=need)
+    rows = plant(spark.range(160), "id", F.pmod("id", F.lit(3)), TINY, spec).select("record_id", "slots")
+    rows = rows.unionByName(rows.where("record_id < 20").withColumn("record_id", F.col("record_id") + 500))
+    rows = committed(rows, "planted")
+    first = centres(spark, TINY, spec) if seeded else None
+    want = {r["record_id"]: tuple(r) for r in motifs.sequential(rows, spec, exemplars=first).collect()}
+    for size in (70, 1000):
+        got = motifs.discover(rows, spec, batch_rows=size, exemplars=first, exact_conflicts=True)
+        assert {r["record_id"]: tuple(r) for r in got.collect()} == want
+
+
+def test_reductions_agree_and_are_chosen_by_the_sets(spark):
+    assert motifs.reduction(8, 4) == "by_set" and motifs.reduction(4, 8) == "by_record" and motifs.reduction(4, 4) == "by_record"
+    rows = core._orders(spark, "/root/testdata/sf0.001", CONFIG_A, core.BASE_A)
+    state = filters.membership_state(centres(spark, CONFIG_A, core.BASE_A))
+    a, b = (sorted(map(tuple, motifs.score_auto(rows, state, 4, how=how).collect())) for how in ("by_set", "by_record"))
+    assert a == b
+    with pytest.raises(ValueError):
+        motifs.score_auto(rows, state, 4, how="other")
