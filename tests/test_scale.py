@@ -51,3 +51,38 @@ def test_serial_sweep_streams_its_runs(spark):
         np.add.at(n, ([kernel.step(i, s)[0] for i, s in zip(ids.tolist(), slots)], true), 1)
         shares.append(1 - max(sum(n[i, p[i]] for i in range(4)) for p in __import__("itertools").permutations(range(4))) / len(ids))
     assert got["total_fpr"] == pytest.approx(np.median(shares), abs=1e-6) and got["seeds"] == 3
+
+
+def word_table(spark, n, seed=5, copies=7):
+    r = np.random.default_rng(seed)
+    base = r.integers(-(2**63), 2**63 - 1, n)
+    near = base[: n // 4] ^ (1 << r.integers(0, 62, n // 4))
+    words = np.concatenate([base, near, np.full(copies, base[3])])
+    return words, spark.createDataFrame(list(enumerate(words.tolist())), "id long, b long").repartition(5)
+
+
+def test_all_pairs_take_tables_of_any_size(spark, monkeypatch):
+    from rangesieve.operators import baselines as B
+
+    assert not hasattr(B, "PAIR_LIMIT")  # larger tables were refused
+    monkeypatch.setattr(B, "BLOCK", 100)
+    monkeypatch.setattr(B, "SLICE", 32)
+    words, df = word_table(spark, 400)
+    d = np.array([[(int(x) ^ int(y)) & (2**64 - 1) for y in words] for x in words], object)
+    d = np.vectorize(lambda v: v.bit_count())(d)
+    n = len(words)
+    up = [(i, j) for i in range(n) for j in range(i + 1, n) if d[i, j] <= 18]
+    assert sorted((r["a"], r["b"]) for r in B.pairwise(df, "id", "b", 18).collect()) == up
+    assert {r["id"]: r["redundant"] for r in B.has_earlier_near(df, "id", "b", 18).collect()} == {j: any((d[:j, j] <= 18)) for j in range(n)}
+    probes = df.where("id % 10 = 0")
+    want = sorted((i, j, k + 1) for i in range(0, n, 10) for k, j in enumerate(sorted((x for x in range(n) if x != i), key=lambda x: (d[i, x], x))[:5]))
+    for got in (B.knn_exact(df, probes, "id", "b", 5), B.kd_knn(df, probes, "id", "b", 3, 5)[0]):
+        assert sorted((r["probe"], r["neighbour"], r["rank"]) for r in got.collect()) == want
+    counts = {r["dist"]: (r["n"], r["same"]) for r in B.distance_counts(B.distinct_words(df, "id", "b"), [7, 56]).collect()}
+    hist = {}
+    for i in range(n):
+        for j in range(i + 1, n):
+            x = int(words[i]) ^ int(words[j])
+            a, s = hist.get(d[i, j], (0, 0))
+            hist[d[i, j]] = (a + 1, s + (x & 7 == 0) + (x & 56 == 0))
+    assert counts == hist
