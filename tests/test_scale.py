@@ -86,3 +86,16 @@ def test_all_pairs_take_tables_of_any_size(spark, monkeypatch):
             a, s = hist.get(d[i, j], (0, 0))
             hist[d[i, j]] = (a + 1, s + (x & 7 == 0) + (x & 56 == 0))
     assert counts == hist
+
+
+def test_sweep_makes_the_noise_once(spark, monkeypatch):
+    made = []
+    monkeypatch.setattr(core, "plant", lambda *a: made.append(a))  # a table of records for every point
+    specs = [FilterSpec(k=8, slot_bits=12, n_sets=4), FilterSpec(k=12, slot_bits=13, n_sets=4)]
+    got = {(r["k"], r["slot_bits"]): r for r in core._sweep(spark, SMALL, core.CONFIG_A, specs).collect()}
+    monkeypatch.undo()
+    for spec in specs:
+        rows, a = core._frozen(spark, SMALL, core.CONFIG_A, spec)
+        one = core.M.error_summary(core.M.per_set_errors(core.M.confusion(a, rows), 4)).first()
+        assert [one[c] for c in one.asDict()] == [got[spec.k, spec.slot_bits][c] for c in one.asDict()]
+    assert not made
