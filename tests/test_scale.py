@@ -99,3 +99,11 @@ def test_sweep_makes_the_noise_once(spark, monkeypatch):
         one = core.M.error_summary(core.M.per_set_errors(core.M.confusion(a, rows), 4)).first()
         assert [one[c] for c in one.asDict()] == [got[spec.k, spec.slot_bits][c] for c in one.asDict()]
     assert not made
+
+
+@pytest.mark.parametrize(
+    "name",
+    ["q_best_thread_split", "q_bloom_best_k", "q_bloom_fpr", "q_bound_grid", "q_capacity_table", "q_complexity_table", "q_filter_size", "q_fpr_general", "q_hits_expectation", "q_hoeffding"],
+)
+def test_theory_reads_a_table(spark, name):
+    assert any("lineitem" in f for f in core.QUERIES[name](spark, SMALL).inputFiles())
