@@ -278,8 +278,8 @@ def write_token_files(
     ).write.parquet(path)
 
 
-def read_token_files(spark, path: str) -> DataFrame:
-    """id, start (ids of all documents before it), n_tokens, ids (array<long>) from the files."""
+def _read(spark, path: str, last: str, kind: str, column) -> DataFrame:
+    """id, start, n_tokens and a column made from the ids and counts of each block, in one pass over the files."""
     files = spark.read.parquet(path)
     # one row for each part: the ids of the parts before it
     totals = files.groupBy("part").agg(F.sum("n_ids").alias("n")).orderBy("part").collect()
@@ -289,30 +289,32 @@ def read_token_files(spark, path: str) -> DataFrame:
         before += r["n"]
 
     def run(batches):
+        _WORKER.clear()  # a worker that wrote the files still holds its encoder
         for batch in batches:
-            for part, first, ids, counts, words in zip(*(batch.column(k).to_pylist() for k in range(5))):
-                counts = np.array(counts, np.int64)
-                values, got = unpack(np.frombuffer(words, "<u8"), np.array([len(words) // 8]))
+            for k in range(batch.num_rows):
+                part, first, ids, counts, words = (batch.column(c)[k] for c in range(5))
+                counts = counts.values.to_numpy().astype(np.int64)
+                packed = np.frombuffer(words.as_buffer(), "<u8")
+                values, got = unpack(packed, np.array([len(packed)]))
                 if int(got[0]) != int(counts.sum()):
                     raise ValueError("damaged block")
-                start = base[part] + first + np.cumsum(counts) - counts
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(ids, pa.int64()), pa.array(start), pa.array(counts), C.ragged(values.astype(np.int64), counts, pa.int64())],
-                    names=["id", "start", "n_tokens", "ids"],
-                )
+                start = base[part.as_py()] + first.as_py() + np.cumsum(counts) - counts
+                yield pa.RecordBatch.from_arrays([ids.values.cast(pa.int64()), pa.array(start), pa.array(counts), column(values, counts)], names=["id", "start", "n_tokens", last])
 
     cols = files.select("part", "first", "doc_ids", "doc_counts", "words")
-    return cols.mapInArrow(run, "id long, start long, n_tokens long, ids array<long>")
+    return cols.mapInArrow(run, f"id long, start long, n_tokens long, {last} {kind}")
+
+
+def read_token_files(spark, path: str) -> DataFrame:
+    """id, start (ids of all documents before it), n_tokens, ids (array<long>) from the files."""
+    return _read(spark, path, "ids", "array<long>", lambda values, counts: C.ragged(values.astype(np.int64), counts, pa.int64()))
 
 
 def read_checksums(spark, path: str) -> DataFrame:
     """id, start, n_tokens and the crc32 of the ids as little-endian unsigned 32-bit integers."""
 
-    def run(batches):
-        for batch in batches:
-            crc = []
-            for ids in batch.column(3):
-                crc.append(zlib.crc32(ids.values.to_numpy(zero_copy_only=False).astype("<u4").tobytes()))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(crc, pa.int64())], names=["id", "start", "n_tokens", "ids_crc32"])
+    def crc(values, counts):
+        raw, ends = values.astype("<u4").tobytes(), 4 * np.cumsum(counts)
+        return pa.array([zlib.crc32(raw[e - 4 * n : e]) for e, n in zip(ends.tolist(), counts.tolist())], pa.int64())
 
-    return read_token_files(spark, path).mapInArrow(run, "id long, start long, n_tokens long, ids_crc32 long")
+    return _read(spark, path, "ids_crc32", "long", crc)

@@ -107,3 +107,18 @@ def test_sweep_makes_the_noise_once(spark, monkeypatch):
 )
 def test_theory_reads_a_table(spark, name):
     assert any("lineitem" in f for f in core.QUERIES[name](spark, SMALL).inputFiles())
+
+
+def test_checksums_take_one_python_pass(spark, tmp_path):
+    import zlib
+
+    from rangesieve import _tokenizer_assets
+    from rangesieve.llm import token_files as TF
+
+    docs = spark.createDataFrame([(3, "one two three"), (1, None), (7, "Größe ok."), (None, "x")], "doc_id long, text string")
+    path = str(tmp_path / "ids")
+    TF.write_token_files(docs, path, _tokenizer_assets.path("word_bpe_49k.json"))
+    sums = TF.read_checksums(spark, path)
+    assert plan_of(sums).split("== Physical Plan ==")[1].count("MapInArrow") == 1  # two passes hold two workers a task
+    want = {r["id"]: (r["start"], r["n_tokens"], zlib.crc32(np.array(r["ids"], "<u4").tobytes())) for r in TF.read_token_files(spark, path).collect()}
+    assert {r["id"]: (r["start"], r["n_tokens"], r["ids_crc32"]) for r in sums.collect()} == want and len(want) == 4
