@@ -1,5 +1,7 @@
 """Queries that hold or try too much at once on larger tables, against plain loops."""
 
+import re
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -122,3 +124,16 @@ def test_checksums_take_one_python_pass(spark, tmp_path):
     assert plan_of(sums).split("== Physical Plan ==")[1].count("MapInArrow") == 1  # two passes hold two workers a task
     want = {r["id"]: (r["start"], r["n_tokens"], zlib.crc32(np.array(r["ids"], "<u4").tobytes())) for r in TF.read_token_files(spark, path).collect()}
     assert {r["id"]: (r["start"], r["n_tokens"], r["ids_crc32"]) for r in sums.collect()} == want and len(want) == 4
+
+
+def test_serial_sweep_reads_keys_once_a_core(spark, monkeypatch):
+    sent = []
+    keep = core.committed
+    monkeypatch.setattr(core, "committed", lambda df, name: sent.append(keep(df, name)) or sent[-1])
+    specs = [FilterSpec(k=4, slot_bits=b, n_sets=4) for b in (6, 8, 10)]
+    df = core.serial_sweep(spark, SMALL, core.CONFIG_A, specs, "exemplars", 3)
+    dealt = re.search(r"shufflepartitionidpassthrough\(.*\), (\d+)\), REPARTITION", plan_of(df))
+    assert int(dealt[1]) == min(9, spark.sparkContext.defaultParallelism)  # not once a run
+    packs = sent[0].collect()
+    assert max(len(r["rids"]) + len(r["sets"]) for r in packs) <= 64 * 9  # 10,000 of them are one Arrow batch
+    assert {(r["k"], r["slot_bits"], r["seeds"]) for r in df.collect()} == {(4, b, 3) for b in (6, 8, 10)}
