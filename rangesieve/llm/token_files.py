@@ -32,6 +32,27 @@ CACHE_ATOMS = 900_000
 # Letters that fold to lower case one by one and never compose with what follows if that is ASCII punctuation.
 LATIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)((?:[!-&(-/:-@\[-`{-~]+)?)")
 MARK = "\x01"
+# Texts without these characters fold to lower case one by one, compose nothing and hold no added token (those begin with <|).
+ODD = re.compile(r"[^\t\n\r -~¡-ÿ]|<\|")
+# The split of the pre-tokeniser that ChunkEncoder looks for, for lower-case texts of such characters.
+SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+LETTERS = re.compile("[a-zªµºß-öø-ÿ]+")
+PIECE = re.compile(r"[a-zªµºß-öø-ÿ]+|'(?:s|t|re|ve|m|ll|d)|[0-9²³¹¼-¾]|[^\t\n\r 0-9a-zª²³µ¹º¼-¾ß-öø-ÿ]+")
+
+
+_STEP = np.maximum(COUNTS, 1).astype(np.uint8)
+_RANK = np.array([sorted(set(BITS.tolist())).index(b) for b in BITS.tolist()], np.uint8)  # of a selector's width
+
+
+def _widths(values: np.ndarray) -> np.ndarray:
+    """Rank of the least width of a selector that holds each value."""
+    out = np.zeros(len(values), np.uint8)
+    for width in sorted(set(BITS.tolist()))[:-1]:
+        out += values >= values.dtype.type(1 << width)
+    return out
+
+
+_SMALL = _widths(np.arange(1 << 16))
 
 
 def pack(values: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -41,20 +62,28 @@ def pack(values: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray
     if n == 0:
         return np.empty(0, np.uint64), np.zeros(len(counts), np.int64)
     ends = np.cumsum(counts)
-    left = np.repeat(ends.astype(np.int32), counts) - np.arange(n, dtype=np.int32)
+    left = np.repeat(np.minimum(ends, 2**31 - 1).astype(np.int32), counts) - np.arange(n, dtype=np.int32)
+    left = np.minimum(left, 255).astype(np.uint8)
+    wide = _SMALL[values] if int(values.max()) < len(_SMALL) else _widths(values)
     pick = np.full(n, ESCAPE, np.int8)
-    free = np.ones(n, bool)
-    for s in np.flatnonzero(COUNTS):  # from the selector that packs most
-        width, many = int(BITS[s]), int(COUNTS[s])
-        at = np.flatnonzero(values < values.dtype.type(1 << width))
+    for s in np.flatnonzero(COUNTS)[::-1]:  # up to the selector that packs most
+        many = int(COUNTS[s])
+        ok = wide <= _RANK[s]
+        if many <= 5:
+            if n < many:
+                continue
+            run = ok[: n - many + 1] & (left[: n - many + 1] >= many)
+            for k in range(1, many):
+                run &= ok[k : n - many + 1 + k]
+            pick[: n - many + 1][run] = s
+            continue
+        at = np.flatnonzero(ok)
         if len(at) < many:
             continue
         fits = at[: len(at) - many + 1]
         fits = fits[at[many - 1 :] - fits == many - 1]
-        fits = fits[free[fits] & (left[fits] >= many)]
-        pick[fits] = s
-        free[fits] = False
-    step = np.maximum(COUNTS[pick], 1).tolist()
+        pick[fits[left[fits] >= many]] = s
+    step = _STEP[pick].tobytes()
     heads, i = [], 0
     while i < n:
         heads.append(i)
@@ -101,6 +130,18 @@ def unpack(words: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return out, np.diff(np.r_[0, total])
 
 
+_BAD = np.ones(256, bool)
+_BAD[[9, 10, 13, *range(32, 127), *range(0x80, 0xC0), 0xC2, 0xC3]] = False
+
+
+def _has_odd(raw: bytes) -> bool:
+    """Whether ODD is found in this UTF-8."""
+    data = np.frombuffer(raw, np.uint8)
+    if _BAD[data].any():
+        return True
+    return bool((data[np.flatnonzero(data == 0xC2) + 1] <= 0xA0).any()) or b"<|" in raw
+
+
 class _Chunks(dict):
     def __init__(self):
         super().__init__()
@@ -123,11 +164,29 @@ class ChunkEncoder:
         import json
 
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
         self.tok = Tokenizer.from_str(spec)
         self.chunked = "\\s\\p{L}\\p{N}" in json.dumps(json.loads(spec).get("pre_tokenizer")).replace("\\\\", "\\") and '"Removed"' in spec
+        self.pieces = self.chunked and self._splits(json.loads(spec))
+        as_bytes = ByteLevel(add_prefix_space=False, use_regex=False)
+        self.letters = {c: as_bytes.pre_tokenize_str(chr(c))[0][0] for c in range(0xA1, 0x100)}
         self._reset()
 
+    @staticmethod
+    def _splits(spec: dict) -> bool:
+        """Whether PIECE gives the words of the tokenizer, so that texts without ODD are the ids of their pieces."""
+        norm, pre = spec.get("normalizer") or {}, spec.get("pre_tokenizer") or {}
+        pre = pre.get("pretokenizers") or [{}]
+        return (
+            [x.get("type") for x in norm.get("normalizers", [])] == ["NFC", "Replace", "Lowercase"]
+            and norm["normalizers"][1].get("pattern") == {"Regex": r"\s+"} and norm["normalizers"][1].get("content") == " "
+            and [x.get("type") for x in pre] == ["Split", "ByteLevel"] and pre[0].get("pattern") == {"Regex": SPLIT}
+            and pre[0].get("behavior") == "Removed" and pre[0].get("invert") is True
+            and not pre[1].get("add_prefix_space") and not pre[1].get("use_regex")
+            and all(x["content"].startswith("<|") for x in spec.get("added_tokens") or [])
+        )
+
     def _reset(self) -> None:
         self.codes, self.atoms = _Chunks(), _Chunks()
         self.flat, self.counts, self.starts = np.empty(0, np.int32), np.empty(0, np.int64), np.empty(0, np.int64)
@@ -140,12 +199,7 @@ class ChunkEncoder:
             m = LATIN.fullmatch(c)
             heads.append(self.atoms[m[1].lower() if m else c])
             tails.append(self.atoms[m[2] if m else ""])
-        if self.atoms.new:
-            flat, counts = self._ask(self.atoms.new)
-            self.atoms.new = []
-            self.atom_flat = np.concatenate([self.atom_flat, flat.astype(np.int32)])
-            self.atom_counts = np.concatenate([self.atom_counts, counts])
-            self.atom_starts = np.cumsum(self.atom_counts) - self.atom_counts
+        self._learn_atoms()
         both = np.column_stack([heads, tails]).reshape(-1)
         n = self.atom_counts[both]
         flat = self.atom_flat[C.ragged_index(self.atom_starts[both], n)]
@@ -153,6 +207,32 @@ class ChunkEncoder:
         self.counts = np.concatenate([self.counts, n.reshape(-1, 2).sum(1)])
         self.starts = np.cumsum(self.counts) - self.counts
 
+    def _learn_atoms(self) -> None:
+        if self.atoms.new:
+            flat, counts = self._ask_words(self.atoms.new) if self.pieces else self._ask(self.atoms.new)
+            self.atoms.new = []
+            self.atom_flat = np.concatenate([self.atom_flat, flat.astype(np.int32)])
+            self.atom_counts = np.concatenate([self.atom_counts, counts])
+            self.atom_starts = np.cumsum(self.atom_counts) - self.atom_counts
+
+    def _ask_words(self, atoms: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The same ids; a lower-case Latin word is one word of the library's model once its bytes are letters, so only the model is asked."""
+        model, lists, rest = self.tok.model, [], []
+        for a in atoms:
+            if LETTERS.fullmatch(a):
+                lists.append([x.id for x in model.tokenize(a if a.isascii() else a.translate(self.letters))])
+            else:
+                lists.append(None)
+                rest.append(a)
+        flat, counts = self._ask(rest) if rest else (np.empty(0, np.int64), np.empty(0, np.int64))
+        ends = iter(np.cumsum(counts).tolist())
+        flat, last = flat.tolist(), 0
+        for i, x in enumerate(lists):
+            if x is None:
+                end = next(ends)
+                lists[i], last = flat[last:end], end
+        return np.array([i for x in lists for i in x], np.int64), np.array([len(x) for x in lists], np.int64)
+
     def _ask(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of chunks, many in one call with a mark between them; chunks with the mark go alone."""
         mark = self.tok.encode(MARK, add_special_tokens=False).ids
@@ -177,11 +257,38 @@ class ChunkEncoder:
         if not self.chunked:
             got = [x.ids for x in self.tok.encode_batch(texts, add_special_tokens=False)]
             return np.array([i for x in got for i in x], np.int64), np.array([len(x) for x in got], np.int64)
-        if len(self.codes) > CACHE_CHUNKS:  # words and their ids stay, unless there are too many of them too
+        if len(self.codes) > CACHE_CHUNKS or len(self.atoms) > CACHE_ATOMS:  # words and their ids stay, unless there are too many of them too
             self.codes = _Chunks()
             self.flat, self.counts, self.starts = np.empty(0, np.int32), np.empty(0, np.int64), np.empty(0, np.int64)
             if len(self.atoms) > CACHE_ATOMS:
                 self._reset()
+        plain = np.full(len(texts), self.pieces)
+        if self.pieces and _has_odd("\n".join(texts).encode()):
+            plain = np.array([ODD.search(t) is None for t in texts], bool)
+        if plain.all():
+            return self._by_pieces(texts)
+        if not plain.any():
+            return self._by_chunks(texts)
+        counts, flat = np.zeros(len(texts), np.int64), []
+        for mine, way in ((plain, self._by_pieces), (~plain, self._by_chunks)):
+            ids, counts[mine] = way([texts[i] for i in np.flatnonzero(mine).tolist()])
+            flat.append(ids)
+        starts = np.zeros(len(texts), np.int64)
+        starts[plain] = np.cumsum(counts[plain]) - counts[plain]
+        starts[~plain] = np.cumsum(counts[~plain]) - counts[~plain] + len(flat[0])
+        return np.concatenate(flat)[C.ragged_index(starts, counts)], counts
+
+    def _by_pieces(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        pieces, many = [], []
+        for t in texts:
+            found = PIECE.findall(t.lower())
+            many.append(len(found))
+            pieces += found
+        code = np.fromiter(map(self.atoms.__getitem__, pieces), np.int32, len(pieces))
+        self._learn_atoms()
+        return self._joined(code, np.array(many, np.int64), self.atom_flat, self.atom_starts, self.atom_counts)
+
+    def _by_chunks(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         chunks, many = [], np.zeros(len(texts), np.int64)
         for i, t in enumerate(texts):
             found = t.replace("\n", " ").split(" ")
@@ -191,8 +298,12 @@ class ChunkEncoder:
         if self.codes.new:
             self._learn(self.codes.new)
             self.codes.new = []
-        n = self.counts[code]
-        ids = self.flat[C.ragged_index(self.starts[code], n)]
+        return self._joined(code, many, self.flat, self.starts, self.counts)
+
+    @staticmethod
+    def _joined(code: np.ndarray, many: np.ndarray, flat: np.ndarray, starts: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        n = counts[code]
+        ids = flat[C.ragged_index(starts[code], n)]
         return ids, np.diff(np.r_[0, np.cumsum(np.r_[0, n])[np.cumsum(many)]])
 
 

@@ -137,3 +137,24 @@ def test_serial_sweep_reads_keys_once_a_core(spark, monkeypatch):
     packs = sent[0].collect()
     assert max(len(r["rids"]) + len(r["sets"]) for r in packs) <= 64 * 9  # 10,000 of them are one Arrow batch
     assert {(r["k"], r["slot_bits"], r["seeds"]) for r in df.collect()} == {(4, b, 3) for b in (6, 8, 10)}
+
+
+def test_words_of_a_text_are_asked_of_the_model_alone():
+    import random
+
+    from rangesieve import _tokenizer_assets
+    from rangesieve.llm import token_files as TF
+
+    with open(_tokenizer_assets.path("word_bpe_49k.json")) as f:
+        enc = TF.ChunkEncoder(f.read())
+    r, parts = random.Random(5), ["The", "don't", "ÉTÉ", "straße", "''s", ",'t", "1²", "<|endoftext|>", "é", "İ", "\x85", "\x1c", "漢字", "a<|b", "\n", "\t", " ", "×", "ª", "?!", ""]
+    texts = ["".join(r.choice(parts) for _ in range(r.randint(0, 12))) for _ in range(600)]
+    ids, counts = enc.encode(texts)
+    ends = np.cumsum(counts)
+    assert [ids[e - n : e].tolist() for e, n in zip(ends, counts)] == [enc.tok.encode(t, add_special_tokens=False).ids for t in texts]
+    plain = TF.ChunkEncoder(enc.tok.to_str())
+    asked = []
+    plain._ask = lambda chunks, ask=plain._ask: asked.extend(chunks) or ask(chunks)
+    got, _ = plain.encode(["Größe und Zeit, l'été: it's fine"] * 2)
+    assert got.tolist() == 2 * enc.tok.encode("Größe und Zeit, l'été: it's fine", add_special_tokens=False).ids
+    assert sorted(asked) == ["'", "'s", ",", ":"]  # the slow way, once for each new word, was taken for all of them
