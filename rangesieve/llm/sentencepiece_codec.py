@@ -248,20 +248,25 @@ class _Codes(dict):
 
 
 class Encoder:
-    """Encodes lists of texts, remembering the ids of up to CACHE_WORDS words between calls."""
+    """Encodes lists of texts, remembering the ids of up to `limit` words between calls."""
 
-    def __init__(self, pieces: Pieces):
-        self.pieces = pieces
+    def __init__(self, pieces: Pieces, limit: int = CACHE_WORDS):
+        self.pieces, self.limit = pieces, limit
         self._reset()
 
     def _reset(self) -> None:
         self.codes = _Codes()
         self.flat, self.counts, self.starts = np.empty(0, np.int32), np.empty(0, np.int64), np.empty(0, np.int64)
 
+    def shrink(self) -> None:
+        """Forgets the words where there are too many."""
+        if len(self.codes) > self.limit:
+            self._reset()
+            C.give_back()
+
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """(flat ids, ids of each text)."""
-        if len(self.codes) > CACHE_WORDS:
-            self._reset()
+        self.shrink()
         words, many = [], np.zeros(len(texts), np.int64)
         for i, t in enumerate(texts):
             if t:
@@ -291,14 +296,18 @@ def _encoder(model: bytes) -> Encoder:
     return _WORKER[model]
 
 
-def encode_decode(docs: DataFrame, model_path: str, id_col: str = "doc_id", decode: bool = True) -> DataFrame:
-    """id, ids (array<int>), decoded (the text that the ids stand for; null unless asked for)."""
+def encode_decode(docs: DataFrame, model_path: str, id_col: str = "doc_id", decode: bool = True, cache_words: int = CACHE_WORDS) -> DataFrame:
+    """id, ids (array<int>), decoded (the text that the ids stand for; null unless asked for).
+
+    cache_words: words whose ids a Python worker may keep from one block or task to the next.
+    """
     with open(model_path, "rb") as f:
         model = f.read()
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):
         enc = _encoder(model)
+        enc.limit = cache_words
         for batch in batches:
             texts = C.text_column(batch, "text")
             _, offsets = C.raw_utf8(texts)
@@ -308,6 +317,7 @@ def encode_decode(docs: DataFrame, model_path: str, id_col: str = "doc_id", deco
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(a, b - a), C.ragged(ids, counts, pa.int32()), back], names=[id_col, "ids", "decoded"]
                 )
+        enc.shrink()
 
     return C.narrow(docs, id_col, "text").mapInArrow(run, f"`{id_col}` {kind}, ids array<int>, decoded string")
 

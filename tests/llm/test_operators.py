@@ -543,3 +543,38 @@ def test_pipeline_keeps_clean_rows(spark, monkeypatch):
     model = pii.train(spark)
     again = pii.find_pii(kept, model).where(F.size(pii.base_spans(F.col("pii"))) > 0)
     assert again.count() == 0
+
+
+def test_pipeline_stages_cut_arrow_batches_small(spark):
+    import corpus_pipeline
+    import pyarrow as pa
+
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key)
+    docs = spark.range(0, 1500, 1, 1).selectExpr("id as doc_id", "repeat('word ', 2000) as text")
+
+    def largest(batches):
+        yield pa.RecordBatch.from_arrays([pa.array([max(b.nbytes for b in batches)])], names=["n"])
+
+    try:
+        for name, stage in corpus_pipeline.STAGES:
+            spark.conf.unset(key)
+            stage(spark, spark.read.parquet(f"{SF}/documents.parquet").limit(20), SF)
+            assert docs.mapInArrow(largest, "n long").first()["n"] < 6_000_000, name
+        spark.conf.set(key, "1m")
+        corpus_pipeline.redact_pii(spark, docs, SF)
+        assert spark.conf.get(key) == "1m"  # a smaller bound stays
+    finally:
+        spark.conf.set(key, before)
+
+
+def test_encoder_forgets_words_beyond_its_limit():
+    with open(queries.tokenizer_path("piece_bpe_32k.model"), "rb") as f:
+        pieces = sentencepiece_codec.Pieces(f.read())
+    small, large = sentencepiece_codec.Encoder(pieces, 50), sentencepiece_codec.Encoder(pieces)
+    for k in range(4):
+        texts = [f"word{k}x{i} and more{i} texts" for i in range(100)]
+        for a, b in zip(small.encode(texts), large.encode(texts)):
+            assert np.array_equal(a, b)
+        small.shrink()
+        assert len(small.codes) == 0 and len(large.codes) > 100
