@@ -246,6 +246,45 @@ def test_sentence_spans_equal_brute_force(spark):
     assert not any(brute_later_windows([got[k]["text"] for k in range(len(texts))], 51)[0])
 
 
+def brute_repeats(texts, size):
+    """For each text, which words are in a window of that many words that stands earlier, there or in an earlier text."""
+    out, seen = [], set()
+    for t in texts:
+        w = re.findall("[^\x20\x09-\x0d]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+        held = [False] * len(w)
+        for a in range(len(w) - size + 1):
+            x = tuple(w[a : a + size])
+            if x in seen:
+                held[a : a + size] = [True] * size
+            seen.add(x)
+        out.append((w, held))
+    return out
+
+
+def test_sentence_spans_within_documents(spark, tmp_path):
+    """op5 also removes what stands earlier in the same document; it left all such passages."""
+    r = random.Random(21)
+    fresh = iter(range(10**6))
+    own = lambda n: " ".join(f"o{next(fresh)}" for _ in range(n)) + ".\n"
+    twice, loop = own(60), own(30)
+    texts = [own(9) + twice + own(9) + twice + own(5), loop * 6, "echo " * 300, own(20) + twice, own(50) * 2, own(51) * 2, own(200), None, "", " \n"]
+    for _ in range(40):
+        parts = [" ".join(r.choice("ab") for _ in range(r.randint(20, 70))) + ".\n" for _ in range(3)] + [own(r.randint(0, 30) + 1)]
+        texts.append("".join(r.choice(parts) for _ in range(r.randint(1, 8))))
+    docs_of(spark, texts).repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
+    got = {x["doc_id"]: x for x in queries.op5_substring_dedup(spark, str(tmp_path)).collect()}
+    assert len(got) == len(texts)
+    for k, (words, held) in enumerate(brute_repeats(texts, 51)):
+        left = re.findall("[^\x20\x09-\x0d]+", got[k]["text"] or "")
+        assert (got[k]["n_removed"] > 0) == any(held), k
+        assert got[k]["removed_words"] == len(words) - len(left)
+        # one to three words that run on into a further sentence may stay
+        assert 0 <= sum(held) - got[k]["removed_words"] <= 3 * texts[k].count(".") if texts[k] else got[k]["text"] == texts[k]
+    assert got[0]["removed_words"] == 60 and got[1]["text"] == loop and got[2]["text"] == "echo "
+    assert got[3]["removed_words"] == 60 and got[5]["text"].split() == texts[5].split()[:51]
+    assert [got[k]["text"] for k in (4, 6, 7, 8, 9)] == [texts[k] for k in (4, 6, 7, 8, 9)]
+
+
 def test_sentence_spans_odd_ids(spark):
     long = " ".join(f"t{k}" for k in range(60)) + "."
     rows = [(None, long, "a"), (None, long, "b"), (4, f"x. {long}", "c"), (4, "y z.", "d"), (4, "y z.", "e")]
