@@ -207,3 +207,20 @@ def test_knn_asks_for_every_vector(spark):
     want = [(ids[i], k + 1, ids[j]) for i in range(len(ids)) for k, j in enumerate(sorted((j for j in range(len(ids)) if j != i), key=lambda j: (apart[i, j], j))[:5])]
     assert got == want
     assert "% 10" not in core.SQL["q_knn_exact"] and "vec_id % 10 = 0" in core.SQL["q_kd_knn"]
+
+
+def test_pairs_of_a_block_of_probes_follow_each_other(spark, monkeypatch):
+    """A task handed on the nearest of every pair of blocks, so candidates grew with the square of the table."""
+    from rangesieve.operators import baselines as B
+
+    monkeypatch.setattr(B, "BLOCK", 40)
+    _, df = word_table(spark, 400)
+    packs = B.blocks(df, "id", "b")
+    n = packs.count()
+    pairs = B.block_pairs(packs, packs, runs=True).select(F.spark_partition_id().alias("task"), "x_block", "y_block").collect()
+    assert n > 8 and len(pairs) == len({(r["x_block"], r["y_block"]) for r in pairs}) == n * n
+    tasks = {r["task"] for r in pairs}
+    assert len({(r["task"], r["x_block"]) for r in pairs}) < n + len(tasks)
+    for t in tasks:
+        mine = [(r["x_block"], r["y_block"]) for r in pairs if r["task"] == t]
+        assert mine == sorted(mine)
